@@ -43,7 +43,7 @@ def width(spark: SparkSession) -> int:
 
 def source_bytes(df: DataFrame) -> int:
     """Catalyst's estimate of the bytes below df, from file sizes; no job runs."""
-    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().toString())
+    return int(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())
 
 
 def spread(df: DataFrame, bytes_each: int) -> int:

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from seriesmend.llm.op02_bpe import op2_byte_bpe
+from seriesmend.llm.op09_token_files import op9_token_files
 
-QUERIES = {f.__name__: f for f in (op2_byte_bpe,)}
+QUERIES = {f.__name__: f for f in (op2_byte_bpe, op9_token_files)}
 SQL: dict[str, str] = {}
