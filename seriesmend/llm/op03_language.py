@@ -135,15 +135,20 @@ def fit(labelled: DataFrame, id_col: str = "doc_id", text_col: str = "text", lan
 _predictors: dict[str, Predictor] = {}
 
 
+def predictor(key: str, shared) -> Predictor:
+    """One for each worker process and model."""
+    if key not in _predictors:
+        _predictors.clear()
+        _predictors[key] = Predictor(shared.value)
+    return _predictors[key]
+
+
 def predict(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, lang_pred, score for each row."""
     shared, key = docs.sparkSession.sparkContext.broadcast(model), uuid.uuid4().hex  # bounded by fit's max_entries
 
     def run(batches):
-        if key not in _predictors:
-            _predictors.clear()
-            _predictors[key] = Predictor(shared.value)
-        name = _predictors[key]
+        name = predictor(key, shared)
         for batch in batches:
             for part in slices(batch, "text", 1 << 20):
                 names, scores = name(part["text"].fill_null("").to_pylist())

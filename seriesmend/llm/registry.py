@@ -5,7 +5,8 @@ from __future__ import annotations
 from seriesmend.llm.op01_fingerprints import op1_fingerprints
 from seriesmend.llm.op02_bpe import op2_byte_bpe
 from seriesmend.llm.op03_language import op3_language_id
+from seriesmend.llm import op04_ngram_join
 from seriesmend.llm.op09_token_files import op9_token_files
 
-QUERIES = {f.__name__: f for f in (op1_fingerprints, op2_byte_bpe, op3_language_id, op9_token_files)}
-SQL: dict[str, str] = {}
+QUERIES = {f.__name__: f for f in (op1_fingerprints, op2_byte_bpe, op3_language_id, op04_ngram_join.op4_ngram_join, op9_token_files)}
+SQL = {"op4_ngram_join": op04_ngram_join.SQL}
