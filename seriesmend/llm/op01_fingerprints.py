@@ -39,13 +39,36 @@ def _folded(batches):
         yield pa.RecordBatch.from_arrays([pa.array(map(digest, folded), pa.string()), pa.array(folded, pa.binary()), pa.array([hashlib.sha256(x).hexdigest() for x in folded], pa.string()), batch["doc_id"]], ["fingerprint", "folded", "sha", "doc_id"])
 
 
+#: Bits of the set that holds back texts of lone digests, and of one row that makes it up (Spark's bitmaps).
+SET_BITS, ROW_BITS = 1 << 24, 1 << 15
+
+
+def _slot(doc_id):
+    return F.pmod(F.xxhash64(doc_id), F.lit(SET_BITS))
+
+
 def collisions(docs: DataFrame, prints: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Digests whose buckets hold unequal folded texts. prints: doc_id, fingerprint of each row."""
+    """Digests whose buckets hold unequal folded texts. prints: doc_id, fingerprint of each row.
+
+    A bit set of fixed size, over hashed ids of rows in shared buckets, keeps most lone texts out of the
+    comparison; those that slip through are compared with nothing."""
     shared = prints.groupBy("fingerprint").agg(F.count("*").alias("n")).where("n > 1").select("fingerprint")
-    members = prints.join(shared, "fingerprint", "left_semi").select("doc_id").distinct()
+    slots = prints.join(shared, "fingerprint", "left_semi").select(_slot(F.col("doc_id")).alias("slot"))
+    rows = slots.groupBy(F.bitmap_bucket_number("slot").alias("row")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("slot")).alias("bits")).collect()
+    bits = np.zeros((SET_BITS // ROW_BITS + 1, ROW_BITS // 8), np.uint8)
+    for r in rows:
+        bits[r["row"]] = np.frombuffer(r["bits"], np.uint8)
+    held = docs.sparkSession.sparkContext.broadcast(bits)
     texts = id_and_text(docs, id_col, text_col)
-    texts = texts.join(members, texts["doc_id"].eqNullSafe(members["doc_id"]), "left_semi")
-    folded = texts.mapInArrow(_folded, "fingerprint string, folded binary, sha string, doc_id long")
+    texts = texts.withColumn("row", F.bitmap_bucket_number(_slot(F.col("doc_id")))).withColumn("bit", F.bitmap_bit_position(_slot(F.col("doc_id"))))
+
+    def run(batches):
+        for batch in batches:
+            row, bit = batch["row"].to_numpy(), batch["bit"].to_numpy()
+            hit = held.value[row, bit >> 3] >> (bit & 7).astype(np.uint8) & 1
+            yield from _folded([batch.filter(pa.array(hit == 1))])
+
+    folded = texts.mapInArrow(run, "fingerprint string, folded binary, sha string, doc_id long")
     return folded.groupBy("fingerprint").agg(F.min("folded").alias("least"), F.max("folded").alias("greatest")).where("least != greatest").select("fingerprint")
 
 
@@ -126,9 +149,9 @@ def edits(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> Da
     docs = id_and_text(docs, id_col, text_col)
     rows = materialise(with_next(docs).mapInArrow(_pairs, "doc_id long, n_chars long, edited_sha256 string, digest string, edited_digest string, sha string, edited_sha string, near_edited double, near_next double"))
     prints = rows.select("doc_id", F.col("digest").alias("fingerprint"))
-    clashing = collisions(docs, prints).withColumn("clash", F.lit(True))
-    for name, sha in (("digest", "sha"), ("edited_digest", "edited_sha")):
-        rows = rows.join(clashing.withColumnRenamed("fingerprint", name), name, "left").withColumn(name, F.when(F.col("clash"), F.concat(name, F.lit("-"), sha)).otherwise(F.col(name))).drop("clash", sha)
+    clashing = materialise(collisions(docs, prints).withColumn("clash", F.lit(True)))
+    for name, sha in () if clashing.isEmpty() else (("digest", "sha"), ("edited_digest", "edited_sha")):
+        rows = rows.join(clashing.withColumnRenamed("fingerprint", name), name, "left").withColumn(name, F.when(F.col("clash"), F.concat(name, F.lit("-"), sha)).otherwise(F.col(name))).drop("clash")
     return rows.select("doc_id", "n_chars", "edited_sha256", F.col("digest").alias("fingerprint"), F.col("edited_digest").alias("edited_fingerprint"), "near_edited", "near_next")
 
 
