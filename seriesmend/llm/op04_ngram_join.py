@@ -53,15 +53,15 @@ def _similar(threshold: int, overlap, n, m):
     return F.lit(100) * overlap >= F.lit(threshold) * (n + m - overlap)
 
 
-def _possible(threshold: int, x: str, y: str):
-    """Bounds from sizes, and from how many n-grams of each side are shared at all."""
+def _possible(threshold: int, x: str, y: str, left_x, left_y):
+    """Bounds from sizes, and from how many shared n-grams each side has left where the two meet first."""
     n, m = F.col(f"{x}.n"), F.col(f"{y}.n")
-    most = F.least(F.col(f"{x}.shared"), F.col(f"{y}.shared"))
+    most = F.least(left_x, left_y)
     return (F.lit(100) * F.least(n, m) >= F.lit(threshold) * F.greatest(n, m)) & (F.lit(100 + threshold) * most >= F.lit(threshold) * (n + m))
 
 
-def link_classes(rows: DataFrame, threshold: int) -> DataFrame | None:
-    """rows: doc_id, n, keys of distinct sets. Returns doc_id, component_id of those that link."""
+def link_classes(rows: DataFrame, threshold: int) -> DataFrame:
+    """rows: doc_id, n, keys of distinct sets. Returns id, label: those that link, and the smallest id of their component."""
     grams = rows.select("doc_id", "n", F.explode("keys").alias("key"))
     often = grams.groupBy("key").agg(F.count("*").alias("df")).where("df > 1")
     found = grams.join(often, "key").groupBy("doc_id", "n").agg(F.sort_array(F.collect_list(F.struct("df", "key"))).alias("ranked"))
@@ -69,31 +69,44 @@ def link_classes(rows: DataFrame, threshold: int) -> DataFrame | None:
     enter = F.col("n") - F.ceil(F.lit(threshold) * F.col("n") / 100) + 1 - (F.col("n") - F.col("shared"))
     sets = materialise(found.select("doc_id", "n", "shared", F.col("ranked.key").alias("keys"), enter.cast("int").alias("enter")))
     member = F.struct(((F.col("n") - F.col("shared")) / F.col("n")).alias("apart"), "doc_id", "n", "shared").alias("m")
-    blocks = materialise(sets.select(member, F.col("doc_id").alias("label"), F.explode(F.slice("keys", 1, F.col("enter"))).alias("key")))
-    links, labels, budget = None, None, max(1_000_000, 4 * blocks.count())
-    while True:
-        known = blocks if labels is None else blocks.drop("label").join(labels, F.col("m.doc_id") == labels["id"], "left").withColumn("label", F.coalesce("label", "m.doc_id")).drop("id")
-        hubs = known.groupBy("key").agg(F.min("m").alias("hub"), F.min("label").alias("low"), F.max("label").alias("high"), F.count("*").alias("size")).where("low < high")
-        left = hubs.agg(F.sum("size").alias("rows"), F.sum(F.col("size") * F.col("size")).alias("pairs")).first()
-        if not left["rows"]:
-            break
-        open_ = known.join(hubs.select("key", "hub"), "key")
-        last = labels is not None and left["pairs"] <= budget
-        if last:
-            a, b = known.join(hubs.select("key"), "key", "left_semi"), known.join(hubs.select("key"), "key", "left_semi")
-            pairs = a.select("key", F.col("m").alias("x"), F.col("label").alias("lx")).join(b.select("key", F.col("m").alias("y"), F.col("label").alias("ly")), "key").where("x.doc_id < y.doc_id and lx != ly")
-        else:
-            pairs = open_.select(F.col("m").alias("x"), F.col("hub").alias("y")).where("x.doc_id != y.doc_id")
-        pairs = pairs.where(_possible(threshold, "x", "y")).select(F.col("x.doc_id").alias("a"), F.col("y.doc_id").alias("b"), F.col("x.n").alias("n"), F.col("y.n").alias("m")).distinct()
+    entered = sets.select(member, F.slice("keys", 1, F.col("enter")).alias("keys"))
+    # left: shared n-grams of the row from this one on; a pair that meets here first overlaps in no more
+    blocks = materialise(entered.select("m", F.posexplode("keys").alias("at", "key")).select("m", "key", (F.col("m.shared") - F.col("at")).alias("left")))
+
+    def verified(pairs: DataFrame) -> DataFrame:
+        pairs = pairs.where(_possible(threshold, "x", "y", F.col("left_x"), F.col("left_y"))).select(F.col("x.doc_id").alias("a"), F.col("y.doc_id").alias("b"), F.col("x.n").alias("n"), F.col("y.n").alias("m")).distinct()
         met = pairs.join(sets.select(F.col("doc_id").alias("a"), F.col("keys").alias("ka")), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("keys").alias("kb")), "b")
-        overlap = F.size(F.array_intersect("ka", "kb"))
-        new = met.where(_similar(threshold, overlap, F.col("n"), F.col("m"))).select("a", "b")
-        links = materialise(new if links is None else new.unionByName(links))
+        return met.where(_similar(threshold, F.size(F.array_intersect("ka", "kb")), F.col("n"), F.col("m"))).select("a", "b")
+
+    def starred(open_: DataFrame) -> DataFrame:
+        hubs = open_.groupBy("key").agg(F.min(F.struct("m", "label", "left")).alias("hub"))
+        return open_.join(hubs, "key")
+
+    # first each row against the hub of one block, that of its most frequent n-gram
+    single = entered.select("m", F.element_at("keys", -1).alias("key"), F.col("m.doc_id").alias("label"), F.col("m.shared").alias("left"))
+    links = materialise(verified(starred(single).where("m.doc_id != hub.m.doc_id").select(F.col("m").alias("x"), F.col("hub.m").alias("y"), F.col("left").alias("left_x"), F.col("hub.left").alias("left_y"))))
+    budget, last = max(20_000_000, 64 * blocks.count()), False
+    while True:
         labels = components(links).select(F.col("doc_id").alias("id"), F.col("component_id").alias("label"))
         if last:
-            break
-        blocks = materialise(open_.where("m.doc_id != hub.doc_id").drop("hub"))
-    return labels
+            return labels
+        known = blocks.join(labels, F.col("m.doc_id") == labels["id"], "left").withColumn("label", F.coalesce("label", "m.doc_id")).drop("id")
+        sizes = known.groupBy("key", "label").agg(F.count("*").alias("n")).groupBy("key").agg(F.max(F.struct("n", "label")).alias("main"), F.sum("n").alias("size"), F.count("*").alias("labels"))
+        sizes = materialise(sizes.where("labels > 1").select("key", F.col("main.label").alias("main"), "size", (F.col("size") - F.col("main.n")).alias("minor")))
+        left = sizes.agg(F.sum(F.col("minor") * F.col("size"))).first()[0]
+        if not left:
+            return labels
+        open_ = known.join(sizes.select("key", "main"), "key")
+        last = left <= budget
+        if last:  # what stands outside a block's main component, against all other components of the block
+            a = open_.where("label != main").select("key", F.col("m").alias("x"), F.col("label").alias("lx"), F.col("left").alias("left_x"))
+            b = open_.select("key", F.col("m").alias("y"), F.col("label").alias("ly"), F.col("left").alias("left_y"), "main")
+            new = verified(a.join(b, "key").where("lx != ly and (ly = main or x.doc_id < y.doc_id)"))
+        else:
+            star = materialise(starred(open_))
+            new = verified(star.where("label != hub.label").select(F.col("m").alias("x"), F.col("hub.m").alias("y"), F.col("left").alias("left_x"), F.col("hub.left").alias("left_y")))
+            blocks, budget = star.where("m.doc_id != hub.m.doc_id").select("m", "key", "left"), 2 * budget
+        links = materialise(new.unionByName(links))
 
 
 def jaccard_components(docs: DataFrame, threshold: int = 80, n_words: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -107,12 +120,9 @@ def jaccard_components(docs: DataFrame, threshold: int = 80, n_words: int = 5, i
     classes = rows.where("n > 0").groupBy("n", "mark1", "mark2").agg(F.min("doc_id").alias("class_id"))
     firsts = rows.where("size(keys) > 0 and doc_id is not null").join(classes.select(F.col("class_id").alias("doc_id")).distinct(), "doc_id", "left_semi")
     labels = link_classes(firsts.dropDuplicates(["doc_id"]).select("doc_id", "n", "keys"), threshold)
-    rows = rows.select("doc_id", "n", "mark1", "mark2").join(classes, ["n", "mark1", "mark2"], "left")
-    component = F.coalesce("class_id", "doc_id")
-    if labels is not None:
-        rows = rows.join(labels.withColumnRenamed("id", "class_id"), "class_id", "left")
-        component = F.coalesce("label", component)
-    return rows.select("doc_id", F.col("n").alias("n_shingles"), component.alias("component_id"), component.alias("class_id") if labels is None else F.coalesce("class_id", "doc_id").alias("class_id"))
+    rows = rows.select("doc_id", "n", "mark1", "mark2").join(classes, ["n", "mark1", "mark2"], "left").withColumn("class_id", F.coalesce("class_id", "doc_id"))
+    rows = rows.join(labels.withColumnRenamed("id", "class_id"), "class_id", "left")
+    return rows.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("label", "class_id").alias("component_id"), "class_id")
 
 
 def op4_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
