@@ -18,7 +18,7 @@ def create(uri: str):
     store, path = place(uri)
     if isinstance(store, pyarrow.fs.LocalFileSystem):
         store.create_dir(path.rpartition("/")[0], recursive=True)
-    return store.open_output_stream(path)
+    return store.open_output_stream(path, compression=None)
 
 
 def opened(uri: str):
