@@ -22,7 +22,7 @@ from dataclasses import dataclass, replace
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, SparkSession, functions as F
+from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 
 from seriesmend.llm.common import NULL_ID, byte_texts, id_and_text, ids_of, materialise, table
 
@@ -222,16 +222,16 @@ class LineIndex:
         rows = rows.join(self.counts.select("key", "first_doc_id"), "key").where("doc_id != first_doc_id")
         return rows.groupBy("doc_id").agg(F.collect_set("key").alias("keys"))
 
-    def kept(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-        """doc_id, text, n_lines, n_dropped: each row's text without the lines it loses."""
-        docs = id_and_text(docs, id_col, text_col).withColumn("doc_id", F.coalesce("doc_id", F.lit(int(NULL_ID))))
-        joined = docs.join(self.dropped(), "doc_id", "left").select("doc_id", "text", "keys")
-        least = self.least
+    def kept_rows(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", counts: bool = False) -> DataFrame:
+        """All columns of docs, the text without the lines it loses; with counts also n_lines, n_dropped."""
+        gone = self.dropped().toDF("__id", "__keys")
+        joined = docs.join(gone, F.coalesce(F.col(id_col).cast("long"), F.lit(int(NULL_ID))) == gone["__id"], "left").drop("__id")
+        least, added = self.least, ["n_lines", "n_dropped"] if counts else []
 
         def run(batches):
             for batch in batches:
                 texts, n, dropped = [], [], []
-                for text, keys in zip(byte_texts(batch["text"]), batch["keys"].to_pylist()):
+                for text, keys in zip(byte_texts(batch[text_col]), batch["__keys"].to_pylist()):
                     lines = text.split(b"\n")
                     stay = lines
                     if keys:
@@ -240,9 +240,19 @@ class LineIndex:
                     texts.append(b"\n".join(stay))
                     n.append(len(lines))
                     dropped.append(len(lines) - len(stay))
-                yield pa.RecordBatch.from_arrays([batch["doc_id"], pa.array(texts, pa.binary()).cast(pa.string()), pa.array(n, pa.int64()), pa.array(dropped, pa.int64())], ["doc_id", "text", "n_lines", "n_dropped"])
+                others = [c for c in batch.schema.names if c not in (text_col, "__keys")]
+                columns = [*(batch[c] for c in others), pa.array(texts, pa.binary()).cast(pa.string()), *(pa.array(x, pa.int64()) for x in (n, dropped)[: len(added)])]
+                yield pa.RecordBatch.from_arrays(columns, [*others, text_col, *added])
+
+        kept = joined.select(*(c for c in docs.columns if c != text_col), text_col, "__keys")
+        schema = T.StructType([f for f in kept.schema.fields if f.name not in (text_col, "__keys")]).add(text_col, T.StringType())
+        for name in added:
+            schema = schema.add(name, T.LongType())
+        return kept.mapInArrow(run, schema).select(*docs.columns, *added)
 
-        return joined.mapInArrow(run, "doc_id long, text string, n_lines long, n_dropped long").withColumn("doc_id", F.nullif("doc_id", F.lit(int(NULL_ID))))
+    def kept(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+        """doc_id, text, n_lines, n_dropped of each row."""
+        return self.kept_rows(id_and_text(docs, id_col, text_col), counts=True)
 
 
 def op5_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

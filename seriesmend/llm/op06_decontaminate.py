@@ -108,8 +108,8 @@ def _search(docs: DataFrame, shared, key: str, threshold: int, n_words: int) ->
 
 def clean(docs: DataFrame, items: DataFrame, threshold: int = 80, n_words: int = 5) -> DataFrame:
     """The rows of docs that hold no item; all columns stay. Only the ids of documents with leaks are shuffled."""
-    leaks = contained(docs, items, threshold, n_words).select(F.col("doc_id").alias("leaking_doc_id")).distinct()
-    return docs.join(leaks, docs["doc_id"].eqNullSafe(leaks["leaking_doc_id"]), "left_anti")
+    leaks = contained(docs, items, threshold, n_words).select(F.col("doc_id").alias("__leaking")).distinct()
+    return docs.join(leaks, docs["doc_id"].eqNullSafe(leaks["__leaking"]), "left_anti")
 
 
 def op6_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
