@@ -25,20 +25,23 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from seriesmend.llm.common import NULL_ID, binary_column, blob_of, byte_texts, id_and_text, ids_of, ragged, slices, spread, table
-from seriesmend.llm.prefix_free import HASH_BITS, dictionary, phrases, window_order
+from seriesmend.llm.prefix_free import dictionary, phrases, window_order
 from seriesmend.llm.shared_keys import pack, shared_keys, unpack
 
+#: Bits by which triggers are compared across documents; chance meetings only cost time.
+KEY_BITS = 48
+
 
 def _triggers(length: int):
     def keys_of(texts: pa.Array):
         data, offsets = blob_of(texts)
         text, _, _, trigger = phrases(data, offsets, length)
-        return trigger << np.uint64(64 - HASH_BITS), np.bincount(text, minlength=len(texts)), {}
+        return trigger, np.bincount(text, minlength=len(texts)), {}
 
     return keys_of
 
 
-def _shared_phrases(joined: DataFrame, ranges: int, length: int, most: int = 1 << 18) -> DataFrame:
+def _shared_phrases(joined: DataFrame, ranges: int, length: int, most: int = 1 << 17) -> DataFrame:
     """Of doc_id, text, keys: packed rows of each block, its distinct phrases by trigger range and its parse."""
 
     def run(batches):
@@ -56,7 +59,7 @@ def _shared_phrases(joined: DataFrame, ranges: int, length: int, most: int = 1 <
             number, one = dictionary(blob, np.cumsum(size) - size, size)
             least = np.full(len(one), NULL_ID)
             np.minimum.at(least, number, doc)
-            where = ((trigger[one] << np.uint64(64 - HASH_BITS) >> np.uint64(40)) * np.uint64(ranges) >> np.uint64(24)).astype(np.int64)
+            where = ((trigger[one] >> np.uint64(40)) * np.uint64(ranges) >> np.uint64(24)).astype(np.int64)
             order = np.argsort(where, kind="stable")  # phrases are numbered by range from here on
             renamed = np.empty(len(one), np.int64)
             renamed[order] = np.arange(len(one))
@@ -81,7 +84,7 @@ def _shared_phrases(joined: DataFrame, ranges: int, length: int, most: int = 1 <
                 edges = np.searchsorted(text, np.arange(part.num_rows + 1))
                 for i in range(part.num_rows):
                     own = slice(edges[i], edges[i + 1])
-                    shared[own] = np.isin(trigger[own].astype(np.int64), keys[i].values.to_numpy())
+                    shared[own] = np.isin((trigger[own] >> np.uint64(64 - KEY_BITS)).astype(np.int64), keys[i].values.to_numpy())
                 text, first, count, trigger = text[shared], first[shared], count[shared], trigger[shared]
                 if not len(text):
                     continue
@@ -198,8 +201,8 @@ def _cut(batches):
 
 def repeated_spans(docs: DataFrame, length: int = 50) -> DataFrame:
     """docs: doc_id (not null), text. Returns doc_id, found: spans (pairs of int32, end exclusive) by text mark."""
-    ranges = spread(docs, 16 << 20)
-    keys = shared_keys(docs, _triggers(length), ranges, bits=HASH_BITS, bytes_each=1 << 20).where("size(keys) > 0")
+    ranges = spread(docs, 3 << 20)
+    keys = shared_keys(docs, _triggers(length), ranges, bits=KEY_BITS).where("size(keys) > 0")
     keys = keys.groupBy("doc_id").agg(F.array_distinct(F.flatten(F.collect_list("keys"))).alias("keys"))
     joined = docs.join(keys, "doc_id").select("doc_id", "text", "keys")
     answered = _shared_phrases(joined, ranges, length).groupBy("range").applyInArrow(_least_documents(length), "block long, kind int, payload binary")

@@ -17,7 +17,7 @@ from seriesmend.llm.common import ragged
 from seriesmend.llm.shingles import mix
 
 GRAM = 16
-#: Bits of a trigger's hash that decide and that name it; the rest hold places.
+#: Bits of a hash that decide which is least; the rest hold places.
 HASH_BITS, PLACE_BITS = 42, 22
 
 
@@ -53,7 +53,7 @@ def phrases(data: np.ndarray, offsets: np.ndarray, length: int = 50, segment: in
         starts = np.flatnonzero(fresh & fits)
         edges = np.append(np.flatnonzero(fresh | ~fits), stop - at)
         count = edges[np.searchsorted(edges, starts, side="right")] - starts
-        out.append((text[starts], at + starts - offsets[text[starts]], count, low[starts] >> np.uint64(PLACE_BITS)))
+        out.append((text[starts], at + starts - offsets[text[starts]], count, mix(low[starts] >> np.uint64(PLACE_BITS))))  # mixed again: least hashes are small
     if not out:
         return tuple(np.zeros(0, t) for t in (np.int64, np.int64, np.int64, np.uint64))
     return tuple(np.concatenate(x) for x in zip(*out))
