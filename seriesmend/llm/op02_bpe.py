@@ -13,6 +13,7 @@ from __future__ import annotations
 import base64
 import hashlib
 from heapq import heapify, heappop, heappush
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -20,7 +21,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 
 from seriesmend.llm.common import id_and_text, slices
-from seriesmend.llm.pretokens import PretokenMemo
+from seriesmend.llm.pretokens import PieceMemo, spelled
 
 
 class MinimalPerfectHash:
@@ -83,17 +84,21 @@ class BytePairCodec:
         for place, key in zip(places.tolist(), keys):
             self.key_at[place], self.id_at[place] = key, ranks[key]
         self.tokens = {i: k for k, i in ranks.items()}
-        self.memo = PretokenMemo(pattern, self.encode_pretokens)
+        self.memo = PieceMemo(pattern, self.encode_pieces, most=400_000)
 
     @classmethod
     def load(cls, path: str, pattern: str) -> BytePairCodec:
         with open(path, "rb") as lines:
             return cls({base64.b64decode(k): int(v) for k, v in map(bytes.split, lines)}, pattern)
 
-    def encode_pretokens(self, words: list[str]) -> list[list[int]]:
-        raw = [w.encode() for w in words]
+    def encode_pieces(self, pieces: list) -> tuple[list, np.ndarray, np.ndarray]:
+        split = [self.memo.find(spelled(x)) for x in pieces]
+        raw = [w.encode() for words in split for w in words]
         key_at, id_at, merge = self.key_at, self.id_at, self.merge
-        return [[id_at[p]] if key_at[p] == w else merge(w) for p, w in zip(self.hash.places(raw).tolist(), raw)]
+        found = [[id_at[p]] if key_at[p] == w else merge(w) for p, w in zip(self.hash.places(raw).tolist(), raw)]
+        ends = np.append(0, np.cumsum(np.fromiter(map(len, found), np.int64, len(found))))
+        upto = np.append(0, np.cumsum(np.fromiter(map(len, split), np.int64, len(split))))
+        return pieces, np.fromiter(chain.from_iterable(found), np.uint32, int(ends[-1])), ends[upto[1:]] - ends[upto[:-1]]
 
     def merge(self, word: bytes) -> list[int]:
         """Joins the neighbours of lowest rank, leftmost first, until no pair is a token.

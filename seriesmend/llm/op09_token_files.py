@@ -14,6 +14,7 @@ from __future__ import annotations
 
 import uuid
 import zlib
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -21,14 +22,17 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from seriesmend.llm.common import id_and_text, materialise, shared_folder, slices, spread, table
-from seriesmend.llm.pretokens import PretokenMemo
+from seriesmend.llm.pretokens import PieceMemo, spelled
 from seriesmend.llm.storage import create, opened
 
-_encoders: dict[tuple[str, str], PretokenMemo] = {}
+_encoders: dict[tuple[str, str], PieceMemo] = {}
 
 
-def encoder(path: str, pattern: str) -> PretokenMemo:
-    """Ids by the tokenizers library; it sees each distinct pre-token once, alone, which its merges never cross."""
+def encoder(path: str, pattern: str) -> PieceMemo:
+    """Ids by the tokenizers library, which sees each distinct piece of a worker's texts once.
+
+    Pieces without white space inside are handed over in lines, many to a call; a line feed between them is
+    a pre-token of its own, and the ids part where its id stands."""
     if (path, pattern) not in _encoders:
         import os
 
@@ -37,7 +41,25 @@ def encoder(path: str, pattern: str) -> PretokenMemo:
 
         tokenizer = Tokenizer.from_file(path)
         tokenizer.encode_special_tokens = True
-        _encoders[path, pattern] = PretokenMemo(pattern, lambda words: [x.ids for x in tokenizer.encode_batch_fast(words, add_special_tokens=False)])
+        (feed,) = tokenizer.encode("\n", add_special_tokens=False).ids
+
+        def lines(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+            """Ids of each text with the line feed before it. texts: without white space but for a blank in front"""
+            calls = tokenizer.encode_batch_fast(["\n" + "\n".join(texts[at : at + 1000]) for at in range(0, len(texts), 1000)], add_special_tokens=False)
+            ids = np.array(list(chain.from_iterable(x.ids for x in calls)), np.uint32)
+            return ids, np.diff(np.append(np.flatnonzero(ids == feed), len(ids)))
+
+        def encode_many(pieces: list) -> tuple[list, np.ndarray, np.ndarray]:
+            plain = [p for p in pieces if type(p) is str]
+            after_blank, after_feed = [p for p in plain if p[0] != "\n"], [p for p in plain if p[0] == "\n" and len(p) > 1]
+            rest = [p for p in pieces if type(p) is tuple or p == "\n"]
+            ids, n = lines([f" {p}" for p in after_blank])
+            more, k = lines([p[1:] for p in after_feed])
+            found = [x.ids for x in tokenizer.encode_batch_fast([spelled(p) for p in rest], add_special_tokens=False)]
+            flat = np.concatenate([ids[ids != feed], more, np.fromiter(chain.from_iterable(found), np.uint32)])
+            return after_blank + after_feed + rest, flat, np.concatenate([n - 1, k, np.fromiter(map(len, found), np.int64, len(found))])
+
+        _encoders[path, pattern] = PieceMemo(pattern, encode_many)
     return _encoders[path, pattern]
 
 
@@ -103,6 +125,24 @@ class ShardReader:
             start, n = start + len(piece), n - len(piece)
 
 
+def by_ranges(docs: DataFrame, parts: int, most: int = 4096) -> DataFrame:
+    """docs in id order over partitions. Bounds come from the ids alone, where Spark's own range exchange would
+    read the texts to sample them; a tree of comparisons finds a row's range."""
+    if parts < 2 or parts > most:
+        return docs.repartitionByRange(parts, "doc_id").sortWithinPartitions("doc_id")
+    found = docs.select("doc_id").approxQuantile("doc_id", [i / parts for i in range(1, parts)], 1 / (8 * parts))
+    cuts = sorted({int(x) for x in found})
+
+    def tree(low: int, high: int):
+        if low == high:
+            return F.lit(low)
+        mid = (low + high) // 2
+        return F.when(F.col("doc_id") < F.lit(cuts[mid]), tree(low, mid)).otherwise(tree(mid + 1, high))
+
+    at = F.when(F.col("doc_id").isNull(), F.lit(0)).otherwise(tree(0, len(cuts)))
+    return docs.repartitionById(len(cuts) + 1, at.cast("int")).sortWithinPartitions("doc_id")
+
+
 PLACES = pa.schema([("doc_id", pa.int64()), ("start", pa.int64()), ("n_tokens", pa.int64())])
 
 
@@ -115,7 +155,7 @@ def write_shards(docs: DataFrame, tokenizer: str, pattern: str, end_id: int, fol
         encode, shard, places, out = encoder(tokenizer, pattern), TaskContext.get().partitionId(), [], None
         uri = f"{folder}/{shard:06d}-{uuid.uuid4().hex}.arrow"
         for batch in batches:
-            for part in slices(batch, "text", 1 << 20):
+            for part in slices(batch, "text", 3 << 20):
                 out = out or ShardWriter(uri, dtype, length, rows)
                 ids, n = encode(part["text"].fill_null("").to_pylist())
                 edges = np.concatenate([[0], np.cumsum(n)])
@@ -128,8 +168,7 @@ def write_shards(docs: DataFrame, tokenizer: str, pattern: str, end_id: int, fol
                     index.write_batch(p)
             yield pa.RecordBatch.from_pylist([{"shard": shard, "uri": uri, "n_docs": sum(p.num_rows for p in places), "n_tokens": out.total}])
 
-    dealt = id_and_text(docs, id_col, text_col)
-    dealt = dealt.repartitionByRange(spread(docs, 24 << 20), "doc_id").sortWithinPartitions("doc_id")
+    dealt = by_ranges(id_and_text(docs, id_col, text_col), spread(docs, 24 << 20))
     shards = materialise(dealt.mapInArrow(write, "shard long, uri string, n_docs long, n_tokens long"))
     first, listed = 0, []
     for row in sorted(shards.collect(), key=lambda r: r["shard"]):  # a row a shard, not a document
@@ -152,7 +191,7 @@ def read_documents(shards: DataFrame) -> DataFrame:
                     for start, n in zip(places["start"].to_pylist(), places["n_tokens"].to_pylist()):
                         crc = 0
                         for piece in reader.run(start, n):
-                            crc = zlib.crc32(piece.astype("<u4").tobytes(), crc)
+                            crc = zlib.crc32(piece.astype("<u4"), crc)
                         sums.append(crc)
                     starts = pa.array(places["start"].to_numpy() + shard["first"])
                     yield pa.RecordBatch.from_arrays([places["doc_id"], starts, places["n_tokens"], pa.array(sums, pa.int64())], ["doc_id", "start", "n_tokens", "ids_crc32"])
