@@ -68,7 +68,7 @@ def model_from(counts: Iterable[tuple[str, str, int, int]], smoothing: float = 0
 class Predictor:
     """Keeps each word's vector; a text is then a sum of rows. Emptied when full."""
 
-    def __init__(self, model: LanguageModel, most: int = 300_000, evidence: int = 30):
+    def __init__(self, model: LanguageModel, most: int = 100_000, evidence: int = 30):
         self.model, self.most, self.evidence = model, most, evidence
         self._clear()
 
