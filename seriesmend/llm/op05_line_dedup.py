@@ -24,7 +24,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 
-from seriesmend.llm.common import NULL_ID, byte_texts, id_and_text, ids_of, materialise, table
+from seriesmend.llm.common import NULL_ID, byte_texts, id_and_text, ids_of, materialise, slices, table
 
 SPACE = b"\x20\x09\x0a\x0b\x0c\x0d"
 SLOTS, FINGER = 4, np.uint16
@@ -116,7 +116,7 @@ def postings(docs: DataFrame, least: int) -> DataFrame:
     """docs: doc_id, text. Returns key (16 bytes), doc_id: once for each key of a document."""
 
     def run(batches):
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, "text", 4 << 20)):
             keys, owners = [], []
             for i, text in enumerate(byte_texts(batch["text"])):
                 own = {xxhash.xxh3_128_digest(k) for x in text.split(b"\n") if _long_enough(k := key_of(x), least)}
@@ -229,7 +229,7 @@ class LineIndex:
         least, added = self.least, ["n_lines", "n_dropped"] if counts else []
 
         def run(batches):
-            for batch in batches:
+            for batch in (part for whole in batches for part in slices(whole, text_col, 4 << 20)):
                 texts, n, dropped = [], [], []
                 for text, keys in zip(byte_texts(batch[text_col]), batch["__keys"].to_pylist()):
                     lines = text.split(b"\n")
