@@ -464,14 +464,15 @@ def anti_unobserved_cells(spark, sf):
     return panel_densify(spark, sf).where("n = 0").select("hour", "event_type")
 
 
-@query("WITH o AS (SELECT o_orderkey, o_orderdate AS t FROM orders), e AS (SELECT ts, event_id, value FROM events) SELECT o_orderkey, event_id FROM o ASOF JOIN (SELECT o2.t AS ts, max(e.event_id) AS event_id FROM (SELECT DISTINCT t FROM o) o2 JOIN e ON e.ts <= o2.t AND e.ts > o2.t - INTERVAL 1 DAY GROUP BY 1) q ON o.t >= q.ts AND o.t = q.ts")
+@query("SELECT p.event_id, v.event_id AS view_id FROM (SELECT * FROM events WHERE event_type = 'purchase') p ASOF JOIN (SELECT user_id, ts, max(event_id) AS event_id FROM events WHERE event_type = 'view' GROUP BY 1, 2) v ON p.user_id = v.user_id AND p.ts >= v.ts")
 def asof_last_observed(spark, sf):
-    """The last event of the day before each order's time; slots of a day make the range an equality."""
-    o = panels.table(spark, sf, "orders").select("o_orderkey", F.col("o_orderdate").alias("t"))
-    e = panels.table(spark, sf, "events").select("ts", "event_id")
-    days = o.select("t").distinct().withColumn("slot", F.explode(F.array(F.to_date("t"), F.date_sub(F.to_date("t"), 1))))
-    met = days.join(e.withColumn("slot", F.to_date("ts")), "slot").where("ts <= t and ts > t - interval 1 day")
-    return o.join(met.groupBy("t").agg(F.max("event_id").alias("event_id")), "t").select("o_orderkey", "event_id")
+    """Each purchase's latest view by the same user: both sides in one order by user and time, the last view carried on."""
+    e = panels.table(spark, sf, "events").where(F.col("event_type").isin("purchase", "view")).select("user_id", "ts", "event_id", "event_type")
+    view = F.when(F.col("event_type") == "view", F.col("event_id"))
+    w = Window.partitionBy("user_id").orderBy("ts").rangeBetween(Window.unboundedPreceding, Window.currentRow)
+    # among views of one instant the largest id; instants rise, so the struct's maximum is the latest view
+    latest = F.max(F.when(view.isNotNull(), F.struct("ts", "event_id"))).over(w)
+    return e.withColumn("v", latest).where("event_type = 'purchase' and v is not null").select("event_id", F.col("v.event_id").alias("view_id"))
 
 
 @query(sql.GAPPED + " SELECT CAST(g.series_ix AS INTEGER) AS series_ix, CAST(g.block_id AS INTEGER) AS block_id, count(*) AS cells, round(sum(z.value), 5) + 0.0 AS total FROM g JOIN z ON z.series_ix = g.series_ix AND z.seq BETWEEN g.start_seq AND g.end_seq GROUP BY 1, 2")
@@ -492,7 +493,7 @@ def semi_open_groups(spark, sf):
 @query("SELECT CAST(0 AS BIGINT) AS changed")
 def setop_observed_unchanged(spark, sf):
     """Observed cells that differ after a fill: none."""
-    h = gapped(spark, sf)
+    h = materialise(gapped(spark, sf))
     after = prefill.fill(h.drop("truth")).join(h.where("value is null").select("group_id", "seq", "series_ix"), ["group_id", "seq", "series_ix"], "left_anti")
     before = h.where("value is not null").select(*after.columns)
     return before.exceptAll(after).unionByName(after.exceptAll(before)).agg(F.count("*").alias("changed"))
