@@ -36,6 +36,10 @@ def escape(text: str) -> str:
     return text.replace("\\", "\\\\").replace("<", "\\<")
 
 
+def escape_role(role: str) -> str:
+    return escape(role).replace("|", "\\|")
+
+
 def unescape(text: str) -> str:
     return re.sub(r"\\(.)", r"\1", text, flags=re.DOTALL)
 
@@ -106,7 +110,7 @@ def format_turns(turns: DataFrame, costs: TokenCosts | None = None, id_col: str
                 flat = Flattener(costs)
                 for part in content or []:
                     flat.visit(part or {})
-                head = f"<|{escape(role)}|>"
+                head = f"<|{escape_role(role)}|>"
                 segments.append("".join([head, *flat.pieces, "<|end|>"]))
                 starts.append(len(head))
                 ends.append(len(head) + (flat.length if role == "assistant" else 0))
@@ -116,7 +120,7 @@ def format_turns(turns: DataFrame, costs: TokenCosts | None = None, id_col: str
     return rows.mapInArrow(run, "conv_id long, turn long, role string, segment string, loss_start int, loss_end int, attachments array<struct<kind: string, ref: string, at: int, tokens: long>>")
 
 
-_turn = re.compile(r"<\|((?:[^\\<|]|\\.|\|(?!>))*)\|>((?:[^\\<]|\\.|<\|(?:image|audio|document):\d+\|>)*)<\|end\|>", re.DOTALL)
+_turn = re.compile(r"<\|((?:[^\\<|]|\\.)*)\|>((?:[^\\<]|\\.|<\|(?:image|audio|document):\d+\|>)*)<\|end\|>", re.DOTALL)
 
 
 def parse(formatted: str) -> list[tuple[str, str]]:
@@ -187,7 +191,7 @@ def op7_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
 SQL = r"""
 WITH turns AS (SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
   UNION ALL SELECT -1, 0, 'user', '</s>[INST] ok [/INST]' UNION ALL SELECT -1, 1, 'assistant', '</s>[INST] ok [/INST]'),
-sized AS (SELECT *, 11 + 2 * (length(role) + length(text)) - length(replace(replace(role, '\', ''), '<', '')) - length(replace(replace(text, '\', ''), '<', '')) AS formatted FROM turns)
+sized AS (SELECT *, 11 + 2 * (length(role) + length(text)) - length(replace(replace(replace(role, '\', ''), '<', ''), '|', '')) - length(replace(replace(text, '\', ''), '<', '')) AS formatted FROM turns)
 SELECT CAST(conv_id AS BIGINT) AS conv_id, count(*) AS n_turns,
   sha256(string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn, role, text)) AS turns_sha256,
   CAST(coalesce(sum(length(text)) FILTER (WHERE role = 'assistant'), 0) AS BIGINT) AS loss_chars,
