@@ -16,9 +16,6 @@ from seriesmend.llm.op04_ngram_join import jaccard_components
 from seriesmend.llm.op05_line_dedup import LineIndex
 from seriesmend.llm.op06_decontaminate import clean
 
-#: Below this posterior no language is taken as found.
-LEAST_SCORE = 0.4
-
 
 def _without(docs: DataFrame, ids: DataFrame) -> DataFrame:
     """The rows of docs whose doc_id is not in ids (one column)."""
@@ -27,9 +24,10 @@ def _without(docs: DataFrame, ids: DataFrame) -> DataFrame:
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops documents of no known language."""
+    """Drops documents without a language: those without a letter. A low score alone, as of a text of one rare
+    word, is no ground to drop a document."""
     found = predict(docs, fit(docs))
-    return _without(docs, found.where((F.col("lang_pred") == UNKNOWN) | (F.col("score") < LEAST_SCORE)).select("doc_id"))
+    return _without(docs, found.where(F.col("lang_pred") == UNKNOWN).select("doc_id"))
 
 
 def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
