@@ -445,7 +445,7 @@ def recover_large_group(spark, sf):
     h = gaps.hide(z, gaps.tip(z, 3, 10))
     miss = panel.from_long(h.select("group_id", "seq", "series_ix", F.col("value").isNull().alias("value"))).withColumnRenamed("x", "miss")
     p = materialise(panel.from_long(prefill.fill(h.drop("truth"))).join(miss, ["group_id", "seq"]))
-    out, _ = recover.recover_large(p, 10, RecoverConfig(sign=MULTI, rank=RankConfig("fixed", keep=1, refresh="first"), eps=1e-2, max_iter=8))
+    out, _ = recover.recover_large(p, 10, RecoverConfig(sign=MULTI, rank=RankConfig("fixed", keep=1, refresh="first"), eps=1e-2, max_iter=2))
     return out.where(F.exists("miss", lambda v: v)).select("seq", F.round(F.col("x")[2], 4).alias("value"))
 
 

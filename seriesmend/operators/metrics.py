@@ -11,7 +11,7 @@ def rmse() -> Column:
 
 def pearson() -> Column:
     """Null where either side is constant."""
-    return F.when((F.stddev_pop("truth") > 0) & (F.stddev_pop("value") > 0), F.corr("truth", "value"))
+    return F.try_divide(F.covar_pop("truth", "value"), F.stddev_pop("truth") * F.stddev_pop("value"))
 
 
 def ranked(cells: DataFrame, by: list[str]) -> DataFrame:

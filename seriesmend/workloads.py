@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 from seriesmend.config import RankConfig, RecoverConfig, SignConfig
 from seriesmend.kernels.factors import decompose
 from seriesmend.operators import augment, gaps, metrics, panel, recover
+from seriesmend.session import materialise
 from seriesmend.sources import panels
 
 FAST = RecoverConfig(sign=SignConfig("multiflip"), rank=RankConfig(refresh="first"), max_iter=100)
@@ -27,7 +28,7 @@ def scenarios(long: DataFrame, makers: dict[str, object]) -> DataFrame:
 
 def scored(hidden: DataFrame, methods=METHODS, cfg: RecoverConfig = FAST) -> DataFrame:
     """scenario, method, rmse, pearson, spearman, cells; measures are null where a method can't fill the layout."""
-    out = None
+    out, hidden = None, materialise(hidden)
     truth = hidden.where("value is null").select("group_id", "seq", "series_ix", "truth")
     for m in methods:
         options = {"cfg": cfg} if m in ("centroid_recover", "svd_recover", "batch_recover", "decompose_rescan") else {}
@@ -111,7 +112,7 @@ def strategies(spark, sf) -> DataFrame:
 def eps_sweep(spark, sf) -> DataFrame:
     """Iterations and error for each stop threshold."""
     z = _weekly(spark, sf)
-    h = gaps.hide(z, gaps.tip(z, 3, 10))
+    h = materialise(gaps.hide(z, gaps.tip(z, 3, 10)))
     truth = h.where("value is null").select("group_id", "seq", "series_ix", "truth")
     out = None
     for k in range(1, 9):
