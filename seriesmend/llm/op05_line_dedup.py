@@ -24,7 +24,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 
-from seriesmend.llm.common import NULL_ID, byte_texts, id_and_text, ids_of, materialise, slices, table
+from seriesmend.llm.common import NULL_ID, byte_texts, id_and_text, ids_of, materialise, slices, table, trim
 
 SPACE = b"\x20\x09\x0a\x0b\x0c\x0d"
 SLOTS, FINGER = 4, np.uint16
@@ -123,6 +123,7 @@ def postings(docs: DataFrame, least: int) -> DataFrame:
                 keys += own
                 owners += [i] * len(own)
             yield pa.RecordBatch.from_arrays([pa.array(keys, pa.binary()), pa.array(ids_of(batch["doc_id"])[np.array(owners, np.int64)])], ["key", "doc_id"])
+        trim()
 
     return docs.mapInArrow(run, "key binary, doc_id long")
 
@@ -243,6 +244,7 @@ class LineIndex:
                 others = [c for c in batch.schema.names if c not in (text_col, "__keys")]
                 columns = [*(batch[c] for c in others), pa.array(texts, pa.binary()).cast(pa.string()), *(pa.array(x, pa.int64()) for x in (n, dropped)[: len(added)])]
                 yield pa.RecordBatch.from_arrays(columns, [*others, text_col, *added])
+            trim()
 
         kept = joined.select(*(c for c in docs.columns if c != text_col), text_col, "__keys")
         schema = T.StructType([f for f in kept.schema.fields if f.name not in (text_col, "__keys")]).add(text_col, T.StringType())

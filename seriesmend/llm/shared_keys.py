@@ -17,7 +17,7 @@ import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 
-from seriesmend.llm.common import ids_back, ids_of, ragged, slices
+from seriesmend.llm.common import ids_back, ids_of, ragged, slices, trim
 
 
 def squeeze(data: bytes) -> bytes:
@@ -124,6 +124,7 @@ def shared_keys(docs: DataFrame, keys_of: Keys, ranges: int, extra: str = "", bi
                 if held >= block:
                     yield from flush()
         yield from flush()
+        trim()
 
     def match(group: pa.Table) -> pa.Table:
         kind = group["kind"].to_numpy()
