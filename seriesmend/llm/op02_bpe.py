@@ -20,8 +20,8 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
 
-from seriesmend.llm.common import id_and_text, slices
-from seriesmend.llm.pretokens import PieceMemo, spelled
+from seriesmend.llm.common import id_and_text, slices, trim
+from seriesmend.llm.pretokens import PieceMemo
 
 
 class MinimalPerfectHash:
@@ -84,21 +84,19 @@ class BytePairCodec:
         for place, key in zip(places.tolist(), keys):
             self.key_at[place], self.id_at[place] = key, ranks[key]
         self.tokens = {i: k for k, i in ranks.items()}
-        self.memo = PieceMemo(pattern, self.encode_pieces, most=400_000)
+        self.memo = PieceMemo(pattern, self.encode_pretokens, most=400_000, split=lambda text, find: find(text))
 
     @classmethod
     def load(cls, path: str, pattern: str) -> BytePairCodec:
         with open(path, "rb") as lines:
             return cls({base64.b64decode(k): int(v) for k, v in map(bytes.split, lines)}, pattern)
 
-    def encode_pieces(self, pieces: list) -> tuple[list, np.ndarray, np.ndarray]:
-        split = [self.memo.find(spelled(x)) for x in pieces]
-        raw = [w.encode() for words in split for w in words]
+    def encode_pretokens(self, words: list[str]) -> tuple[list, np.ndarray, np.ndarray]:
+        raw = [w.encode() for w in words]
         key_at, id_at, merge = self.key_at, self.id_at, self.merge
         found = [[id_at[p]] if key_at[p] == w else merge(w) for p, w in zip(self.hash.places(raw).tolist(), raw)]
-        ends = np.append(0, np.cumsum(np.fromiter(map(len, found), np.int64, len(found))))
-        upto = np.append(0, np.cumsum(np.fromiter(map(len, split), np.int64, len(split))))
-        return pieces, np.fromiter(chain.from_iterable(found), np.uint32, int(ends[-1])), ends[upto[1:]] - ends[upto[:-1]]
+        lengths = np.fromiter(map(len, found), np.int64, len(found))
+        return words, np.fromiter(chain.from_iterable(found), np.uint32, int(lengths.sum())), lengths
 
     def merge(self, word: bytes) -> list[int]:
         """Joins the neighbours of lowest rank, leftmost first, until no pair is a token.
@@ -192,6 +190,8 @@ def round_trip(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id",
                     ],
                     ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"],
                 )
+        codec(path, pattern).memo.clear()
+        trim()
 
     return id_and_text(docs, id_col, text_col).mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
 

@@ -37,13 +37,14 @@ def spelled(piece) -> str:
 
 
 class PieceMemo:
-    """encode_many: pieces -> the same in any order, their ids end to end, and how many each has."""
+    """encode_many: pieces -> the same in any order, their ids end to end, and how many each has.
+    split: how a text falls into pieces, by default as above."""
 
-    def __init__(self, pattern: str, encode_many: Callable[[list], tuple[list, np.ndarray, np.ndarray]], most: int = 1_400_000):
-        self.find, self.encode_many, self.most = regex.compile(pattern).findall, encode_many, most
-        self._clear()
+    def __init__(self, pattern: str, encode_many: Callable[[list], tuple[list, np.ndarray, np.ndarray]], most: int = 1_400_000, split: Callable = pieces_of):
+        self.find, self.encode_many, self.most, self.split = regex.compile(pattern).findall, encode_many, most, split
+        self.clear()
 
-    def _clear(self) -> None:
+    def clear(self) -> None:
         self.slot: dict = {}
         self.starts, self.lengths = np.zeros(1 << 12, np.int32), np.zeros(1 << 12, np.int32)
         self.ids, self.used = np.zeros(1 << 14, np.uint32), 0
@@ -63,9 +64,9 @@ class PieceMemo:
 
     def __call__(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts end to end (uint32), and how many each has."""
-        split = [pieces_of(x, self.find) for x in texts]
+        split = [self.split(x, self.find) for x in texts]
         if len(self.slot) > self.most:
-            self._clear()
+            self.clear()
         flat = list(chain.from_iterable(split))
         if fresh := list(set(flat).difference(self.slot)):
             self._learn(fresh)
