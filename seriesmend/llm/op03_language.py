@@ -22,7 +22,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from seriesmend.llm.common import id_and_text, slices, table
+from seriesmend.llm.common import id_and_text, slices, table, trim
 
 words_of = regex.compile(r"\p{L}+").findall
 LONGEST = 5
@@ -68,11 +68,11 @@ def model_from(counts: Iterable[tuple[str, str, int, int]], smoothing: float = 0
 class Predictor:
     """Keeps each word's vector; a text is then a sum of rows. Emptied when full."""
 
-    def __init__(self, model: LanguageModel, most: int = 100_000, evidence: int = 30):
+    def __init__(self, model: LanguageModel, most: int = 300_000, evidence: int = 30):
         self.model, self.most, self.evidence = model, most, evidence
-        self._clear()
+        self.clear()
 
-    def _clear(self) -> None:
+    def clear(self) -> None:
         self.at: dict[str, int] = {}
         self.rows = np.zeros((0, len(self.model.languages)))
 
@@ -81,7 +81,7 @@ class Predictor:
         model = self.model
         split = [words_of(x.lower()) for x in texts]
         if len(self.at) > self.most:
-            self._clear()
+            self.clear()
         at = self.at
         if fresh := list(dict.fromkeys(w for words in split for w in words if w not in at)):
             self.rows = np.concatenate([self.rows, np.array([model.vector(w) for w in fresh]).reshape(len(fresh), -1)])
@@ -115,9 +115,10 @@ def _count(batches):
                 for n in range(1, LONGEST + 1):
                     for g in grams_of(word, n):
                         counts[lang, g, n] += k
-            if len(counts) > 500_000:
+            if len(counts) > 100_000:
                 yield from drain()
     yield from drain()
+    trim()
 
 
 def fit(labelled: DataFrame, id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang", max_docs: int = 4000, max_entries: int = 60_000) -> LanguageModel:
@@ -153,6 +154,8 @@ def predict(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text_
             for part in slices(batch, "text", 1 << 20):
                 names, scores = name(part["text"].fill_null("").to_pylist())
                 yield pa.RecordBatch.from_arrays([part["doc_id"], pa.array(names, pa.string()), pa.array(scores)], ["doc_id", "lang_pred", "score"])
+        name.clear()
+        trim()
 
     return id_and_text(docs, id_col, text_col).mapInArrow(run, "doc_id long, lang_pred string, score double")
 
