@@ -166,6 +166,27 @@ def test_language(spark, table, empty):
     assert nothing.where(F.col("lang_pred") != "und").count() == 0 and predict(empty, model).count() == 0
 
 
+def test_language_counts_whole(spark):
+    """No language crowds out another: neither from the counts kept nor from the sample."""
+    letters = "abcdefghijklmnopqrstuvwxyz"
+    many = [a + b + c + d for a in letters for b in letters for c in letters for d in "stuv"]  # 70,304 words, each twice
+    small = {2: ["uno", "dos"], 3: ["dos", "ñandú"]}
+    rows = [(1, " ".join(many + many), "en")] + [(i, " ".join(x), "es") for i, x in small.items()]
+    m = fit(spark.createDataFrame(rows, "doc_id long, text string, lang string"))
+    counts = {"en": Counter(many + many), "es": Counter(w for x in small.values() for w in x)}
+    vocabulary = len(set(counts["en"]) | set(counts["es"]))
+    for word in ("uno", "dos", "ñandú", "aaas", "zzzv"):
+        expected = [np.log((counts[x][word] + 0.5) / (sum(counts[x].values()) + 0.5 * vocabulary)) for x in m.languages]
+        assert word in m.words and m.vector(word) == pytest.approx(expected)
+    assert "andú>" in m.grams
+    uneven = [(i, f"common w{'abcdefghij'[i % 10]}", "en") for i in range(2000)] + [(5000 + i, f"raro{letters[i]}", "es") for i in range(20)]
+    m = fit(spark.createDataFrame(uneven, "doc_id long, text string, lang string"), max_docs=20)
+    assert all(f"raro{letters[i]}" in m.words for i in range(20))
+    assert np.exp(m.vector("common")[0]) == pytest.approx(20.5 / (40 + 0.5 * len(m.words.texts)))  # 20 rows of the large one
+    m = fit(spark.createDataFrame([(i, "ab cd", "en") for i in range(50)], "doc_id long, text string, lang string"), max_chars=16)
+    assert np.exp(m.vector("ab")[0]) == pytest.approx(4.5 / 9)  # the fourth row reaches the 16 characters
+
+
 # n-gram join
 
 
