@@ -2,7 +2,7 @@
 
 Every stage works on all that its predecessor kept, and all but the last return the columns of documents.
 Rows without id pass like others; texts may be null or empty (the language stage rejects those without a
-letter); an empty table passes through; extra columns stay as they are.
+letter, and long texts that are clearly of another language than their label says); an empty table passes through; extra columns stay as they are.
 """
 
 from __future__ import annotations
@@ -11,7 +11,7 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from seriesmend.llm.common import materialise, table
 from seriesmend.llm.op02_bpe import round_trip
-from seriesmend.llm.op03_language import UNKNOWN, fit, predict
+from seriesmend.llm.op03_language import agreeing, fit
 from seriesmend.llm.op04_ngram_join import jaccard_components
 from seriesmend.llm.op05_line_dedup import LineIndex
 from seriesmend.llm.op06_decontaminate import clean
@@ -24,10 +24,9 @@ def _without(docs: DataFrame, ids: DataFrame) -> DataFrame:
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Drops documents without a language: those without a letter. A low score alone, as of a text of one rare
-    word, is no ground to drop a document."""
-    found = predict(docs, fit(docs))
-    return _without(docs, found.where(F.col("lang_pred") == UNKNOWN).select("doc_id"))
+    """Drops documents without a letter, and those whose label the fitted model contradicts on strong evidence. A low
+    score, a few words, or a label that was not learned are no ground to drop a document."""
+    return agreeing(docs, fit(docs))
 
 
 def dedup_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

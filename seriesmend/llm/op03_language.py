@@ -220,6 +220,31 @@ def predict(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text_
     return id_and_text(docs, id_col, text_col).mapInArrow(run, "doc_id long, lang_pred string, score double")
 
 
+def agreeing(docs: DataFrame, model: LanguageModel, text_col: str = "text", lang_col: str = "lang", least_score: float = 0.999, least_words: int = 30) -> DataFrame:
+    """The rows of docs, all columns as they are, but for those without a letter and those whose label is another
+    learned language than the one found with least_score or more in least_words words or more."""
+    shared, key = docs.sparkSession.sparkContext.broadcast(model), uuid.uuid4().hex  # bounded by fit's sample
+
+    def stays(text: str, label: str | None, found: str, score: float) -> bool:
+        if found == UNKNOWN:  # no letter, or nothing was learned
+            return bool(words_of(text.lower()))
+        return label == found or label not in model_languages or score < least_score or len(words_of(text.lower())) < least_words
+
+    model_languages = frozenset(model.languages)
+
+    def run(batches):
+        name = predictor(key, shared)
+        for batch in batches:
+            for part in slices(batch, text_col, 1 << 20):
+                texts = part[text_col].fill_null("").to_pylist()
+                names, scores = name(texts)
+                yield part.filter(pa.array(map(stays, texts, part[lang_col].to_pylist(), names, scores), pa.bool_()))
+        name.clear()
+        trim()
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def held_out(id_col: str = "doc_id"):
     return F.coalesce(F.crc32(F.col(id_col).cast("string")) % 5 == 0, F.lit(False))
 
