@@ -73,6 +73,7 @@ class LoopStats:
     iteration: int
     keep: int
     change: float
+    status: str = "open"  # of the last iteration: converged, max_iter, diverged
 
 
 def overwrite(rows: DataFrame) -> DataFrame:
@@ -91,12 +92,12 @@ def change_norm(rows: DataFrame) -> float:
 def recover_large(panel: DataFrame, m: int, cfg: RecoverConfig | None = None) -> tuple[DataFrame, list[LoopStats]]:
     """One group over many tasks. panel: group_id, seq, x (filled), miss. Rows without gaps are read in each
     pass but never written again; rows with gaps are a small table that each iteration replaces. Signs start
-    from those of the iteration before, as bits beside the rows."""
+    from those of the iteration before, as bits beside the rows. The last of the stats says how the loop ended."""
     cfg = cfg or RecoverConfig(sign=SignConfig("multiflip"))
     holed = F.exists("miss", lambda v: v)
     whole = panel.where(~holed).select("group_id", "seq", "x", "miss")
     gaps = materialise(panel.where(holed).select("group_id", "seq", "x", "miss"))
-    bits, keep, stats = None, None, []
+    bits, keep, stats, grew = None, None, [], 0
     for i in range(1, cfg.max_iter + 1):
         rows = whole.unionByName(gaps)
         if bits is not None and cfg.sign.warm:
@@ -111,11 +112,13 @@ def recover_large(panel: DataFrame, m: int, cfg: RecoverConfig | None = None) ->
         moved = materialise(moved)
         change = change_norm(moved)
         gaps = moved.select("group_id", "seq", F.col("new_x").alias("x"), "miss")
+        grew = grew + 1 if stats and change > stats[-1].change else 0
         stats.append(LoopStats(i, keep, change))
-        if change < cfg.eps:
+        if change < cfg.eps or grew >= 3 or i == cfg.max_iter:
+            stats[-1].status = "converged" if change < cfg.eps else "diverged" if grew >= 3 else "max_iter"
             break
     return whole.unionByName(gaps), stats
 
 
 def stats_frame(spark, stats: list[LoopStats]) -> DataFrame:
-    return spark.createDataFrame([tuple(asdict(s).values()) for s in stats], "iteration int, keep int, change double")
+    return spark.createDataFrame([tuple(asdict(s).values()) for s in stats], "iteration int, keep int, change double, status string")

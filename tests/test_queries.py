@@ -93,3 +93,36 @@ def test_seq_without_one_window(spark):
     rows = spark.range(1000).select(F.lit("g").alias("group_id"), (F.col("id") * 3).alias("t"))
     out = panel.number(rows, F.floor(F.col("t") / 100)).orderBy("t").collect()
     assert [r["seq"] for r in out] == list(range(1, 1001))
+
+
+def test_recover_large_group_whole(spark, monkeypatch):
+    """The query asks for the whole loop on the daily panel, and says how it ended."""
+    seen = {}
+
+    def loop(p, m, cfg):
+        seen.update(rows=p.count(), cfg=cfg)
+        return p, [recover.LoopStats(7, 2, 0.0, "converged")]
+
+    monkeypatch.setattr(recover, "recover_large", loop)
+    rows = __spark_entry__.queries()["recover_large_group"](spark, SF).collect()
+    cfg = seen["cfg"]
+    assert seen["rows"] > 2000 and (cfg.eps, cfg.max_iter, cfg.rank.rule) == (1e-6, 200, "entropy")
+    assert {(r["iterations"], r["keep"], r["status"]) for r in rows} == {(7, 2, "converged")}
+
+
+def test_recover_large_status(spark):
+    """The loop over tasks ends where and how the loop in memory does."""
+    from seriesmend.config import RecoverConfig
+    from seriesmend.kernels.recovery import recover as in_memory_loop
+
+    x = np.outer(np.sin(np.arange(1, 25)), [1.0, 1.2, -0.9])
+    miss = np.zeros(x.shape, bool)
+    miss[-2:, 0] = True
+    x[miss] = 0.0
+    p = spark.createDataFrame([("g", i + 1, [float(v) for v in r], [bool(v) for v in b]) for i, (r, b) in enumerate(zip(x, miss))], "group_id string, seq long, x array<double>, miss array<boolean>")
+    for cfg in (RecoverConfig(sign=SignConfig("multiflip"), eps=1e-2), RecoverConfig(sign=SignConfig("multiflip"), max_iter=1)):
+        end = in_memory_loop(x, miss, cfg)
+        out, stats = recover.recover_large(p, 3, cfg)
+        assert (stats[-1].iteration, stats[-1].keep, stats[-1].status) == (end.iterations, end.keep, end.status)
+        got = np.array([r["x"] for r in out.orderBy("seq").collect()])
+        assert np.allclose(got, end.values, atol=1e-6)
