@@ -453,7 +453,7 @@ def recover_large_group(spark, sf):
 for _method in ("ar_gradient", "subspace_gradient", "block_stream_pca", "hidden_var_ar", "pattern_match", "recurrent_net", "decompose_rescan", "batch_recover", "svd_recover", "knn_rows"):
 
     def _run(spark, sf, method=_method):
-        z = p1z(spark, sf, "week")
+        z = p1z(spark, sf, "day" if method == "decompose_rescan" else "week")  # many arrivals
         options = {"cfg": FAST} if method in ("decompose_rescan", "batch_recover", "svd_recover") else {}
         return _scored(gaps.hide(z, gaps.tip(z, 3, 10)), method, **options)
 

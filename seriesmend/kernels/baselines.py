@@ -183,8 +183,9 @@ def recurrent_net(x, miss, h: int = 32, rho: float = 0.9, ridge: float = 1e-2, s
     return out
 
 
-def decompose_rescan(x, miss, chunk: int = 512, cfg: RecoverConfig | None = None):
-    """Recovers after every arrival of `chunk` rows, each time from all-ones signs."""
+def decompose_rescan(x, miss, chunk: int = 8, cfg: RecoverConfig | None = None):
+    """Recovers after every arrival of `chunk` rows, each time from all-ones signs; an arrival
+    without gaps needs no search. An arrival is a few rows, not one, as each costs a search of all rows so far."""
     cfg = replace(cfg or RecoverConfig(), sign=SignConfig("single_flip", warm=False))
     now, left = x.copy(), miss.copy()
     for stop in [*range(chunk, len(x), chunk), len(x)]:

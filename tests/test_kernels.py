@@ -110,3 +110,21 @@ def test_unsupported_layouts():
     miss[50:60] = True
     with pytest.raises(UnsupportedGap):
         subspace_gradient(x, miss)
+
+
+def test_rescan_after_each_arrival(monkeypatch):
+    """A gap that spans arrivals is searched again after each of them, over all rows so far."""
+    from seriesmend.kernels import baselines
+
+    x = np.outer(np.sin(np.arange(100) / 5), [1.0, 1.5, -0.8])
+    miss = np.zeros(x.shape, bool)
+    miss[80:, 0] = True
+    seen, loop = [], baselines.recover
+
+    def spy(now, left, cfg):
+        seen.append((len(now), int(left.sum())))
+        return loop(now, left, cfg)
+
+    monkeypatch.setattr(baselines, "recover", spy)
+    out = baselines.decompose_rescan(x, miss)
+    assert [s for s in seen if s[1]] == [(88, 8), (96, 8), (100, 4)] and (out[~miss] == x[~miss]).all() and np.isfinite(out).all()
