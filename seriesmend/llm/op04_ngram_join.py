@@ -5,8 +5,8 @@ the matrix never enters: an n-gram of one document adds nothing to any overlap,
 scanned for those of two documents or more (shared_keys), and a document of whose n-grams fewer than the
 threshold share is done. The rest are classes of equal sets, one row each; of a row, in order of rising
 document frequency, only as many n-grams enter the blocked product as a similar row can't miss all of.
-Overlaps are then accumulated for pairs that meet there and that pass the bounds derived from the sizes
-and from the number of shared n-grams of both rows.
+Pairs that meet there and pass the bounds derived from the sizes and from the number of shared n-grams of
+both rows are candidates only; each is decided by the intersection of both whole sets.
 
 Groups of near copies don't unfold into pairs: in each block the most central row is the hub, all others
 of the block are counted against it, and links join components; pairs inside a component are never made.
