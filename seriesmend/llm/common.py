@@ -63,6 +63,16 @@ def spread(df: DataFrame, bytes_each: int) -> int:
     return max(width(df.sparkSession), min(200_000, math.ceil(source_bytes(df) / bytes_each)))
 
 
+def join_facts(rows: DataFrame, facts: DataFrame, key: str | list[str], count: str, total: int, most: int = 50_000) -> DataFrame:
+    """rows with what facts says of their keys; facts: one row a key, with `count`, how many of the `total` rows have it.
+
+    A key of more than total / most rows is hot. There are fewer than `most` of those, so their facts go to all tasks
+    and their rows stay where they are; only rows of other keys are dealt by key, which none of them can overload."""
+    keys, cut = [key] if isinstance(key, str) else key, max(1, total // most)
+    hot = F.broadcast(facts.where(F.col(count) > cut))
+    return rows.join(hot, keys).unionByName(rows.join(F.broadcast(facts.where(F.col(count) > cut).select(*keys)), keys, "left_anti").join(facts.where(F.col(count) <= cut), keys))
+
+
 def id_and_text(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Only the two columns an operator needs, under fixed names; extra columns never clash."""
     return df.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))

@@ -3,21 +3,34 @@
 The product of the incidence matrix (documents by n-grams) with its transpose, in blocks, where most of
 the matrix never enters: an n-gram of one document adds nothing to any overlap, so blocks of n-grams are
 scanned for those of two documents or more (shared_keys), and a document of whose n-grams fewer than the
-threshold share is done. The rest are classes of equal sets, one row each; of a row, in order of rising
-document frequency, only as many n-grams enter the blocked product as a similar row can't miss all of.
-Pairs that meet there and pass the bounds derived from the sizes and from the number of shared n-grams of
-both rows are candidates only; each is decided by the intersection of both whole sets.
+threshold share is done. The rest are classes of equal sets, one row each.
 
-Groups of near copies don't unfold into pairs: in each block the most central row is the hub, all others
-of the block are counted against it, and links join components; pairs inside a component are never made.
-Further hubs follow until no block holds a pair of two components that the bounds allow, so the
-components are exact.
+A block is one n-gram and the rows that it enters: of a row, in order of rising document frequency, only as
+many n-grams as a similar row can't miss all of. Groups of near copies would fill a block with all their
+pairs, so the product is taken around pivots. The most central row of a block is its hub, and the pivot of a
+row is the hub of most of its blocks, where the two are half alike. With B the set of a pivot, rows of its
+group are B less some n-grams and plus others, and
+
+    overlap(x, y) = |B| - r(x) - r(y) + common(x, y)
+
+where r counts what is gone and common the differences, of both kinds, that x and y share: the product of the
+difference matrix, which is sparse where the incidence matrix is full. Sizes alone settle most of it. Each
+row is held against the one nearest to the pivot with common = 0, which links all that are near; a row that
+stays open links only with rows of which it shares enough differences, and bounds from the sizes say for how
+many of those there is no such row. Only for the rest, common is accumulated over blocks of (pivot,
+difference), and pairs whose sizes make a link impossible enter no count.
+
+Rows of different groups that meet in a block are not lost: the one visits the other's group, unless the
+triangle inequality of the distance 1 - similarity rules out a link with all members. So every pair that
+meets in some block is decided within a group, and components are exact.
+No block, group or class gathers in one task: what is known of a hot one goes to its rows (join_facts).
 
 Words are runs of bytes other than [\\x20\\x09-\\x0D], A-Z lower-cased. With fewer than n words the whole
 sequence is one n-gram; without words, null or empty, the set is empty and links with nothing. N-grams are
 compared by hashes of 64 bits in sizes and of 48 in overlaps, where both sides of a pair must meet.
-Rows with equal ids count as one document in links and each get a row; null ids come back with null
-component; repeated texts share a component; an empty table gives no rows; extra columns are ignored.
+Rows with equal ids count as one document in links and each get a row (where their texts differ, the smallest
+set that shares n-grams stands for the id); rows of null id link with nothing and come back with null component; repeated texts
+share a component; an empty table gives no rows; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -27,7 +40,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from seriesmend.llm.common import byte_texts, id_and_text, materialise, spread, table
+from seriesmend.llm.common import byte_texts, id_and_text, join_facts, materialise, spread, table
 from seriesmend.llm.components import components
 from seriesmend.llm.shared_keys import shared_keys
 from seriesmend.llm.shingles import shingle_hashes
@@ -49,64 +62,94 @@ def _at_least(threshold: int, n):
     return -(-threshold * n // 100)
 
 
-def _similar(threshold: int, overlap, n, m):
-    return F.lit(100) * overlap >= F.lit(threshold) * (n + m - overlap)
+def _least_overlap(threshold: int, x, y):
+    """What (100 + threshold) times the overlap of two similar sets of these sizes is at least."""
+    return F.lit(threshold) * (x + y)
+
 
+def _ranked(rows: DataFrame, threshold: int) -> DataFrame:
+    """doc_id, n, shared, keys, enter: of each set the n-grams that another set has too, rarest first, and how many
+    of the first enter the product. Sets with fewer such n-grams than a similar set must share are gone."""
+    grams = rows.select("doc_id", "n", F.explode("keys").alias("key"))
+    often = grams.groupBy("key").agg(F.count("*").alias("df")).where("df > 1")
+    total = rows.agg(F.sum(F.size("keys"))).first()[0] or 0
+    found = join_facts(grams, often, "key", "df", total).groupBy("doc_id", "n").agg(F.sort_array(F.collect_list(F.struct("df", "key"))).alias("ranked"))
+    found = found.withColumn("shared", F.size("ranked").cast("long")).where(F.lit(100) * F.col("shared") >= F.lit(threshold) * F.col("n"))
+    enter = F.col("shared") - F.ceil(F.lit(threshold) * F.col("n") / 100) + 1
+    return found.select("doc_id", "n", "shared", F.col("ranked.key").alias("keys"), enter.cast("int").alias("enter"))
 
-def _possible(threshold: int, x: str, y: str, left_x, left_y):
-    """Bounds from sizes, and from how many shared n-grams each side has left where the two meet first."""
-    n, m = F.col(f"{x}.n"), F.col(f"{y}.n")
-    most = F.least(left_x, left_y)
-    return (F.lit(100) * F.least(n, m) >= F.lit(threshold) * F.greatest(n, m)) & (F.lit(100 + threshold) * most >= F.lit(threshold) * (n + m))
+
+def _against(sets: DataFrame, pairs: DataFrame) -> DataFrame:
+    """pairs (doc_id, q, ...) with n, n_q, h (n-grams of q), and the differences of doc_id's set from that of q:
+    r, a (how many are gone, how many more), moved (both kinds; one is in q, the other is not)."""
+    x = sets.select("doc_id", "n", F.col("keys").alias("own"))
+    y = sets.select(F.col("doc_id").alias("q"), F.col("n").alias("n_q"), F.col("shared").alias("h"), F.col("keys").alias("base"))
+    met = pairs.join(x, "doc_id").join(y, "q").withColumn("gone", F.array_except("base", "own")).withColumn("more", F.array_except("own", "base"))
+    return met.withColumn("r", F.size("gone").cast("long")).withColumn("a", F.size("more").cast("long")).withColumn("moved", F.concat("gone", "more")).drop("own", "base", "gone", "more")
+
+
+def _likeness():
+    """Of a row of _against, with its pivot."""
+    both = F.col("h") - F.col("r")
+    return both / (F.col("n") + F.col("n_q") - both)
 
 
 def link_classes(rows: DataFrame, threshold: int) -> DataFrame:
     """rows: doc_id, n, keys of distinct sets. Returns id, label: those that link, and the smallest id of their component."""
-    grams = rows.select("doc_id", "n", F.explode("keys").alias("key"))
-    often = grams.groupBy("key").agg(F.count("*").alias("df")).where("df > 1")
-    found = grams.join(often, "key").groupBy("doc_id", "n").agg(F.sort_array(F.collect_list(F.struct("df", "key"))).alias("ranked"))
-    found = found.withColumn("shared", F.size("ranked").cast("long")).where(F.lit(100) * F.col("shared") >= F.lit(threshold) * F.col("n"))
-    enter = F.col("n") - F.ceil(F.lit(threshold) * F.col("n") / 100) + 1 - (F.col("n") - F.col("shared"))
-    sets = materialise(found.select("doc_id", "n", "shared", F.col("ranked.key").alias("keys"), enter.cast("int").alias("enter")))
-    member = F.struct(((F.col("n") - F.col("shared")) / F.col("n")).alias("apart"), "doc_id", "n", "shared").alias("m")
-    entered = sets.select(member, F.slice("keys", 1, F.col("enter")).alias("keys"))
-    # left: shared n-grams of the row from this one on; a pair that meets here first overlaps in no more
-    blocks = materialise(entered.select("m", F.posexplode("keys").alias("at", "key")).select("m", "key", (F.col("m.shared") - F.col("at")).alias("left")))
-
-    def verified(pairs: DataFrame) -> DataFrame:
-        pairs = pairs.where(_possible(threshold, "x", "y", F.col("left_x"), F.col("left_y"))).select(F.col("x.doc_id").alias("a"), F.col("y.doc_id").alias("b"), F.col("x.n").alias("n"), F.col("y.n").alias("m")).distinct()
-        met = pairs.join(sets.select(F.col("doc_id").alias("a"), F.col("keys").alias("ka")), "a").join(sets.select(F.col("doc_id").alias("b"), F.col("keys").alias("kb")), "b")
-        return met.where(_similar(threshold, F.size(F.array_intersect("ka", "kb")), F.col("n"), F.col("m"))).select("a", "b")
-
-    def starred(open_: DataFrame) -> DataFrame:
-        hubs = open_.groupBy("key").agg(F.min(F.struct("m", "label", "left")).alias("hub"))
-        return open_.join(hubs, "key")
-
-    # first each row against the hub of one block, that of its most frequent n-gram
-    single = entered.select("m", F.element_at("keys", -1).alias("key"), F.col("m.doc_id").alias("label"), F.col("m.shared").alias("left"))
-    links = materialise(verified(starred(single).where("m.doc_id != hub.m.doc_id").select(F.col("m").alias("x"), F.col("hub.m").alias("y"), F.col("left").alias("left_x"), F.col("hub.left").alias("left_y"))))
-    budget, last = max(20_000_000, 64 * blocks.count()), False
-    while True:
-        labels = components(links).select(F.col("doc_id").alias("id"), F.col("component_id").alias("label"))
-        if last:
-            return labels
-        known = blocks.join(labels, F.col("m.doc_id") == labels["id"], "left").withColumn("label", F.coalesce("label", "m.doc_id")).drop("id")
-        sizes = known.groupBy("key", "label").agg(F.count("*").alias("n")).groupBy("key").agg(F.max(F.struct("n", "label")).alias("main"), F.sum("n").alias("size"), F.count("*").alias("labels"))
-        sizes = materialise(sizes.where("labels > 1").select("key", F.col("main.label").alias("main"), "size", (F.col("size") - F.col("main.n")).alias("minor")))
-        left = sizes.agg(F.sum(F.col("minor") * F.col("size"))).first()[0]
-        if not left:
-            return labels
-        open_ = known.join(sizes.select("key", "main"), "key")
-        last = left <= budget
-        if last:  # what stands outside a block's main component, against all other components of the block
-            a = open_.where("label != main").select("key", F.col("m").alias("x"), F.col("label").alias("lx"), F.col("left").alias("left_x"))
-            b = open_.select("key", F.col("m").alias("y"), F.col("label").alias("ly"), F.col("left").alias("left_y"), "main")
-            new = verified(a.join(b, "key").where("lx != ly and (ly = main or x.doc_id < y.doc_id)"))
-        else:
-            star = materialise(starred(open_))
-            new = verified(star.where("label != hub.label").select(F.col("m").alias("x"), F.col("hub.m").alias("y"), F.col("left").alias("left_x"), F.col("hub.left").alias("left_y")))
-            blocks, budget = star.where("m.doc_id != hub.m.doc_id").select("m", "key", "left"), 2 * budget
-        links = materialise(new.unionByName(links))
+    unit = 100 + threshold
+    sets = materialise(_ranked(rows, threshold))
+    blocks = sets.select("doc_id", "n", "shared", F.posexplode(F.slice("keys", 1, F.col("enter"))).alias("at", "key"))
+    # left: shared n-grams of the row from this one on; two that meet here first overlap in no more
+    blocks = materialise(blocks.select("doc_id", "n", "key", ((F.col("n") - F.col("shared")) / F.col("n")).alias("apart"), (F.col("shared") - F.col("at")).alias("left")))
+    entered = blocks.count()
+
+    # the pivot of a row: what is the most central row in most of its blocks, if that is half alike; else itself
+    hubs = blocks.groupBy("key").agg(F.min(F.struct("apart", "doc_id")).alias("hub"), F.count("*").alias("rows")).where("rows > 1")
+    met = join_facts(blocks.select("doc_id", "key"), hubs, "key", "rows", entered).groupBy("doc_id", F.col("hub.doc_id").alias("q")).agg(F.count("*").alias("blocks"))
+    chosen = met.groupBy("doc_id").agg(F.max(F.struct("blocks", (-F.col("q")).alias("late"))).alias("best")).select("doc_id", (-F.col("best.late")).alias("q"))
+    tried = _against(sets, chosen)
+    near = _likeness() >= 0.5
+    own = F.col("doc_id")
+    members = materialise(
+        tried.select(
+            "doc_id", "n", F.when(near, F.col("q")).otherwise(own).alias("q"), F.when(near, F.col("n_q")).otherwise(F.col("n")).alias("n_q"),
+            F.when(near, F.col("h")).otherwise(F.col("h") - F.col("r") + F.col("a")).alias("h"), F.when(near, F.col("r")).otherwise(F.lit(0)).alias("r"),
+            F.when(near, F.col("a")).otherwise(F.lit(0)).alias("a"), F.when(near, F.col("moved")).otherwise(F.array().cast("array<long>")).alias("moved"),
+        )
+    )
+
+    # a row that meets a member of another pivot's group visits that group
+    placed = materialise(blocks.select("doc_id", "n", "key", "left").join(members.select("doc_id", "q"), "doc_id"))
+    groups = placed.groupBy("key", "q").agg(F.min("n").alias("low"), F.max("n").alias("high"), F.max("left").alias("most"), F.count("*").alias("rows"))
+    several = groups.groupBy("key").agg(F.count("*").alias("groups"), F.sum("rows").alias("rows")).where("groups > 1")
+    hosts = groups.join(several.select("key"), "key").select("key", F.col("q").alias("host"), "low", "high", "most")
+    possible = (F.col("q") != F.col("host")) & (F.lit(100) * F.col("high") >= F.lit(threshold) * F.col("n")) & (F.lit(100) * F.col("n") >= F.lit(threshold) * F.col("low")) & (F.lit(unit) * F.least("left", "most") >= _least_overlap(threshold, F.col("n"), F.col("low")))
+    guests = placed.join(hosts, "key").where(possible).select("doc_id", F.col("host").alias("q")).distinct()
+    radius = members.groupBy("q").agg(F.max(1 - _likeness()).alias("radius"))
+    guests = _against(sets, guests).join(radius, "q").where(1 - _likeness() <= F.col("radius") + (1 - threshold / 100) + 1e-9).drop("radius")
+    here = ["doc_id", "q", "n", "h", "r", "a", "moved", "member"]
+    pivots = members.where("q != doc_id").groupBy("q").agg(F.first("n_q").alias("n"), F.first("h").alias("h"))
+    pivots = pivots.select(F.col("q").alias("doc_id"), "q", "n", "h", F.lit(0).cast("long").alias("r"), F.lit(0).cast("long").alias("a"), F.array().cast("array<long>").alias("moved"))
+    visits = members.withColumn("member", F.lit(True)).select(here).unionByName(guests.withColumn("member", F.lit(False)).select(here))
+    visits = visits.unionByName(pivots.withColumn("member", F.lit(False)).join(visits.select("doc_id", "q"), ["doc_id", "q"], "left_anti").select(here))
+    # (100 + threshold) * overlap >= threshold * (n + n') is, of differences, cost + cost' <= cap + (100 + threshold) * common
+    visits = materialise(visits.withColumn("cost", F.lit(unit) * F.col("r") + F.lit(threshold) * F.col("n")).withColumn("cap", F.lit(unit) * F.col("h")))
+
+    centre = visits.groupBy("q").agg(F.min(F.struct("cost", "doc_id")).alias("z"), F.min("n").alias("n_least"), F.max("a").alias("a_most"), F.count("*").alias("rows"))
+    at = join_facts(visits, centre, "q", "rows", visits.count()).where("doc_id != z.doc_id")
+    settled = F.col("cost") + F.col("z.cost") <= F.col("cap")
+    links = at.where(settled).select(F.col("doc_id").alias("a"), F.col("z.doc_id").alias("b"))
+    short = F.greatest(F.ceil((F.col("cost") + F.col("z.cost") - F.col("cap")) / unit), F.ceil((F.col("cost") + F.lit(threshold) * F.col("h") - F.col("cap")) / 100))
+    hope = F.lit(unit) * F.col("r") + F.lit(threshold) * (F.col("n") + F.col("n_least")) - F.col("cap") <= F.lit(unit) * F.least("a", "a_most")
+    seekers = materialise(at.where(~settled & hope & (short <= F.col("r") + F.col("a"))).select("doc_id", "q", "n", "r", "a", "cost", "member", "moved"))
+    held = visits.join(seekers.select("q").distinct(), "q", "left_semi")
+    x = seekers.select("q", F.explode("moved").alias("key"), *[F.col(c).alias(f"{c}_x") for c in ("doc_id", "n", "r", "a", "cost", "member")])
+    y = held.select("q", F.explode("moved").alias("key"), *[F.col(c).alias(f"{c}_y") for c in ("doc_id", "n", "r", "a", "cost", "member", "cap")])
+    most = F.least("r_x", "r_y") + F.least("a_x", "a_y")
+    pair = x.join(y, ["q", "key"]).where((F.col("doc_id_x") != F.col("doc_id_y")) & (F.col("member_x") | F.col("member_y")) & (F.col("cost_x") + F.col("cost_y") <= F.col("cap_y") + F.lit(unit) * most))
+    counted = pair.groupBy("q", "doc_id_x", "doc_id_y").agg(F.count("*").alias("common"), F.first("cost_x").alias("cost_x"), F.first("cost_y").alias("cost_y"), F.first("cap_y").alias("cap"))
+    more = counted.where(F.col("cost_x") + F.col("cost_y") <= F.col("cap") + F.lit(unit) * F.col("common")).select(F.col("doc_id_x").alias("a"), F.col("doc_id_y").alias("b"))
+    return components(links.unionByName(more)).select(F.col("doc_id").alias("id"), F.col("component_id").alias("label"))
 
 
 def jaccard_components(docs: DataFrame, threshold: int = 80, n_words: int = 5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -116,13 +159,16 @@ def jaccard_components(docs: DataFrame, threshold: int = 80, n_words: int = 5, i
     def keep(columns, shared):
         return (shared >= _at_least(threshold, columns["n"])) & (columns["n"] > 0)
 
-    rows = materialise(shared_keys(docs, _sets(n_words), spread(docs, 16 << 20), "n long, mark1 long, mark2 long", keep=keep))
-    classes = rows.where("n > 0").groupBy("n", "mark1", "mark2").agg(F.min("doc_id").alias("class_id"))
-    firsts = rows.where("size(keys) > 0 and doc_id is not null").join(classes.select(F.col("class_id").alias("doc_id")).distinct(), "doc_id", "left_semi")
-    labels = link_classes(firsts.dropDuplicates(["doc_id"]).select("doc_id", "n", "keys"), threshold)
-    rows = rows.select("doc_id", "n", "mark1", "mark2").join(classes, ["n", "mark1", "mark2"], "left").withColumn("class_id", F.coalesce("class_id", "doc_id"))
-    rows = rows.join(labels.withColumnRenamed("id", "class_id"), "class_id", "left")
-    return rows.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("label", "class_id").alias("component_id"), "class_id")
+    rows = materialise(shared_keys(docs, _sets(n_words), spread(docs, 8 << 20), "n long, mark1 long, mark2 long", keep=keep))
+    marks, known = ["n", "mark1", "mark2"], F.expr("n > 0 and doc_id is not null")
+    classes = rows.where(known).groupBy(*marks).agg(F.min("doc_id").alias("class_id"), F.count("*").alias("copies"))
+    firsts = rows.where("size(keys) > 0").join(classes.select(F.col("class_id").alias("doc_id")).distinct(), "doc_id", "left_semi")
+    firsts = firsts.groupBy("doc_id").agg(F.min_by(F.struct("n", "keys"), F.struct(*marks)).alias("set")).select("doc_id", "set.n", "set.keys")
+    labels = link_classes(firsts, threshold)
+    classes = classes.join(labels.withColumnRenamed("id", "class_id"), "class_id", "left").withColumn("component_id", F.coalesce("label", "class_id")).drop("label")
+    found = join_facts(rows.where(known).select("doc_id", *marks), materialise(classes), marks, "copies", rows.count())
+    rest = rows.where(~known).select("doc_id", "n", F.col("doc_id").alias("component_id"), F.col("doc_id").alias("class_id"))
+    return found.select("doc_id", "n", "component_id", "class_id").unionByName(rest).withColumnRenamed("n", "n_shingles")
 
 
 def op4_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:

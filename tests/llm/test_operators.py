@@ -236,6 +236,40 @@ def test_ngram_join_near_copies(spark, empty, edge):
     assert [r["component_id"] for r in got if r["doc_id"] is None] == [None]
 
 
+def test_ngram_join_groups_in_groups(spark):
+    """Copies of copies at all distances from a base that may be missing itself: many rows are unlike their pivot but
+    like each other, pivots have n-grams of their own, and groups meet."""
+    rng = np.random.default_rng(11)
+    word = lambda: "w" + str(rng.integers(400))
+    rows = []
+
+    def copies(base, edits, count):
+        for _ in range(count):
+            own = list(base)
+            for _ in range(int(rng.integers(edits + 1))):
+                at, kind = int(rng.integers(len(own))), int(rng.integers(3))
+                own[at : at + (kind > 0)] = [] if kind == 1 else [word()]
+            rows.append((len(rows), " ".join(own), 0))
+
+    for size in (30, 60, 120):
+        base = [word() for _ in range(size)]
+        copies(base, size // 20, 40)
+        for part in (size // 10, size // 5, size // 3):
+            other = list(base)
+            other[:part] = [word() for _ in range(part)]
+            copies(other, size // 15, 30)
+            copies(other + base[: size // 4], 2, 10)
+    out = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in jaccard_components(spark.createDataFrame(rows, SCHEMA)).collect()}
+    want = brute_components([(d, t) for d, t, _ in rows])
+    assert out == want and len({c for _, c in want.values()}) > 10
+
+
+def test_ngram_join_null_id(spark):
+    rows = [(None, LONG, 1), (5, LONG, 1), (7, LONG, 1), (7, "another text of the same id with more than five words", 1)]
+    got = sorted(((r["doc_id"], r["component_id"]) for r in jaccard_components(spark.createDataFrame(rows, SCHEMA)).collect()), key=str)
+    assert got == [(5, 5), (7, 5), (7, 5), (None, None)]
+
+
 def test_components(spark):
     links = [(i, i + 1) for i in range(1, 40)] + [(100, i) for i in range(200, 240)] + [(300, 299)]
     out = {r["doc_id"]: r["component_id"] for r in components(spark.createDataFrame(links, "a long, b long")).collect()}
