@@ -9,11 +9,19 @@ from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """A fresh folder below spark.checkpoint.dir; only where that is unset (tests) a temporary one."""
-    base = spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    """A fresh folder below spark.checkpoint.dir, as a full URI, so Spark and Arrow mean the same place. Where the
+    setting is unset, a temporary folder if all tasks run in this process, else an error."""
+    context = spark.sparkContext
+    base = context.getConf().get("spark.checkpoint.dir")
     if not base:
+        if not context.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         base = "file://" + tempfile.mkdtemp(prefix="seriesmend-")
-    return f"{base.rstrip('/')}/seriesmend-{uuid.uuid4().hex}"
+    place = context._jvm.org.apache.hadoop.fs.Path(base)
+    full = place.getFileSystem(context._jsc.hadoopConfiguration()).makeQualified(place).toString()
+    if full.startswith("file:/") and not full.startswith("file://"):
+        full = "file://" + full.removeprefix("file:")
+    return f"{full.rstrip('/')}/seriesmend-{uuid.uuid4().hex}"
 
 
 def materialise(df: DataFrame) -> DataFrame:
