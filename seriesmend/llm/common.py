@@ -4,13 +4,13 @@ from __future__ import annotations
 
 import ctypes
 import math
-import tempfile
-import uuid
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
+from seriesmend.session import materialise, shared_folder  # noqa: F401
+
 #: Stands for a null document id inside Python workers; sorts after every real id.
 NULL_ID = np.iinfo(np.int64).max
 
@@ -19,25 +19,6 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_folder(spark: SparkSession) -> str:
-    """A fresh folder below spark.checkpoint.dir; only where that is unset (tests) a temporary one."""
-    base = spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not base:
-        base = "file://" + tempfile.mkdtemp(prefix="seriesmend-")
-    return f"{base.rstrip('/')}/seriesmend-{uuid.uuid4().hex}"
-
-
-def materialise(df: DataFrame) -> DataFrame:
-    """Writes df once as Parquet to the shared folder and reads it back, which cuts its lineage."""
-    spark = df.sparkSession
-    path = shared_folder(spark)
-    df.write.parquet(path)
-    hadoop = spark.sparkContext._jvm.org.apache.hadoop.fs
-    place = hadoop.Path(path)
-    place.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(place)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def trim() -> None:
     """Gives freed memory back; for the end of a task, as the worker lives on and other operators run in it."""
     pa.default_memory_pool().release_unused()
@@ -73,6 +54,14 @@ def join_facts(rows: DataFrame, facts: DataFrame, key: str | list[str], count: s
     return rows.join(hot, keys).unionByName(rows.join(F.broadcast(facts.where(F.col(count) > cut).select(*keys)), keys, "left_anti").join(facts.where(F.col(count) <= cut), keys))
 
 
+def unused(df: DataFrame, name: str) -> str:
+    """A column name like `name` that df doesn't have in any case of letters."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
 def id_and_text(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Only the two columns an operator needs, under fixed names; extra columns never clash."""
     return df.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).cast("string").alias("text"))
@@ -120,6 +109,16 @@ def slices(batch: pa.RecordBatch, column: str, most_bytes: int):
         start = stop
 
 
+def halves(batch: pa.RecordBatch, most_bytes: int):
+    """The batch in runs of rows of at most most_bytes, whatever its columns; a larger row stands alone."""
+    if batch.num_rows <= 1 or batch.nbytes <= most_bytes:
+        yield batch
+    else:
+        middle = batch.num_rows // 2
+        yield from halves(batch.slice(0, middle), most_bytes)
+        yield from halves(batch.slice(middle), most_bytes)
+
+
 def ragged(starts: np.ndarray, lengths: np.ndarray) -> np.ndarray:
     """Positions start, start + 1, ... of each run, run after run."""
     total = int(lengths.sum())

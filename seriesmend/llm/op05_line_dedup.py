@@ -3,16 +3,17 @@
 A line's key is the line stripped of [\\x20\\x09-\\x0D] at both ends, A-Z lower-cased; its digest has 128 bits.
 The exact tables are the postings (key, document) and, from partial aggregates, each key's reference count
 (documents that hold it) and first document; a key that a third of all documents hold is one row there.
-Each shard (a range of digests) has a cuckoo filter over its repeated keys. The filters are built in
-their shards, and where all of them together stay below a fixed size they are broadcast and stop the lines
-of one document before the exact join; beyond that size every posting goes to the join, with the same result.
+Each shard (a range of digests; there are as many as keep a shard's filter small) has a cuckoo filter over
+its repeated keys, which stops the lines of one document before the exact join. Where all filters together
+stay below a fixed size they are broadcast; beyond it postings and filters are dealt by shard, the filter
+first, and a task streams postings past one filter at a time. A large shard's postings are salted over tasks.
 Removing a document takes its postings out, lowers counts and deletes keys from the filters, so a line that
 only the removed document had kept from others comes back to the next holder.
 
 Keys of at least `least` code points in at least two documents lose their lines everywhere but in the
 document of smallest id, which keeps all its own. Null or empty texts are one empty line. Rows of equal
 ids count as one document, null ids as one that comes last. An empty table gives no rows; a text of any
-length is split whole; extra columns are ignored.
+length is split whole; extra columns stay as they are, whatever their names (LineIndex.kept_rows).
 """
 
 from __future__ import annotations
@@ -24,7 +25,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 
-from seriesmend.llm.common import NULL_ID, byte_texts, id_and_text, ids_of, materialise, slices, table, trim
+from seriesmend.llm.common import NULL_ID, byte_texts, id_and_text, ids_of, join_facts, materialise, slices, table, trim, unused, width
 
 SPACE = b"\x20\x09\x0a\x0b\x0c\x0d"
 SLOTS, FINGER = 4, np.uint16
@@ -102,9 +103,9 @@ class CuckooFilter:
                     break
 
 
-def _shard(key):
-    """A digest's shard: its first 12 bits."""
-    return F.conv(F.hex(F.substring(key, 1, 2)), 16, 10).cast("int").bitwiseAND(F.lit(0xFFF))
+def _shard(key, bits: int):
+    """A digest's shard: its first bits, at most 24."""
+    return F.shiftright(F.conv(F.hex(F.substring(key, 1, 3)), 16, 10).cast("int"), 24 - bits)
 
 
 def _halves(keys: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
@@ -133,28 +134,31 @@ def counted(rows: DataFrame) -> DataFrame:
     return rows.distinct().groupBy("key").agg(F.count("*").alias("refs"), F.min("doc_id").alias("first_doc_id"))
 
 
-def filters_of(repeated: DataFrame) -> DataFrame:
+def filters_of(repeated: DataFrame, bits: int) -> DataFrame:
     """shard, buckets, filter: a cuckoo filter over the keys of each shard."""
 
     def build(group: pa.Table) -> pa.Table:
         made = CuckooFilter.of(*_halves(group["key"].to_pylist()))
         return pa.table({"shard": pa.array([group["shard"][0].as_py()], pa.int32()), "buckets": pa.array([made.buckets], pa.int64()), "filter": pa.array([made.table.tobytes()], pa.binary())})
 
-    return repeated.select("key", _shard(F.col("key")).alias("shard")).groupBy("shard").applyInArrow(build, "shard int, buckets long, filter binary")
+    return repeated.select("key", _shard(F.col("key"), bits).alias("shard")).groupBy("shard").applyInArrow(build, "shard int, buckets long, filter binary")
 
 
-def _passing(rows: DataFrame, filters: DataFrame, most_bytes: int) -> DataFrame:
-    """The postings whose keys the filters hold, if the filters may be broadcast; else all."""
-    if (filters.agg(F.sum(F.octet_length("filter"))).first()[0] or 0) > most_bytes:
-        return rows
-    held = {r["shard"]: (r["buckets"], r["filter"]) for r in filters.collect()}
-    shared = rows.sparkSession.sparkContext.broadcast(held)
+def _passing(rows: DataFrame, filters: DataFrame, bits: int, most_bytes: int) -> DataFrame:
+    """The postings whose keys the filters hold."""
+    size = filters.agg(F.sum(F.octet_length("filter"))).first()[0] or 0
+    return _passing_all(rows, filters, bits) if size <= most_bytes else _passing_by_shard(rows, filters, bits)
+
+
+def _passing_all(rows: DataFrame, filters: DataFrame, bits: int) -> DataFrame:
+    held = {r["shard"]: (r["buckets"], r["filter"]) for r in filters.collect()}  # below the bound of _passing
+    shared, shift = rows.sparkSession.sparkContext.broadcast(held), np.uint64(64 - bits)
 
     def run(batches):
         made = {s: CuckooFilter(b, np.frombuffer(t, FINGER).reshape(b, SLOTS)) for s, (b, t) in shared.value.items()}
         for batch in batches:
             high, low = _halves(batch["key"].to_pylist())
-            shard = (high >> np.uint64(48)).astype(np.int64) & 0xFFF
+            shard = (high >> shift).astype(np.int64)
             hit = np.zeros(len(high), bool)
             order = np.argsort(shard, kind="stable")
             edges = np.flatnonzero(np.append(True, np.diff(shard[order]) != 0)) if len(order) else []
@@ -166,6 +170,29 @@ def _passing(rows: DataFrame, filters: DataFrame, most_bytes: int) -> DataFrame:
     return rows.mapInArrow(run, "key binary, doc_id long")
 
 
+def _passing_by_shard(rows: DataFrame, filters: DataFrame, bits: int, each: int = 4_000_000) -> DataFrame:
+    """Postings and filters dealt by (shard, salt), sorted so that a filter comes before what it is to be asked."""
+    salts = max(1, rows.count() // max(1, filters.count()) // each)
+    salt = F.pmod(F.xxhash64("doc_id"), F.lit(salts)).cast("int")
+    asked = rows.select(_shard(F.col("key"), bits).alias("shard"), salt.alias("salt"), F.lit(1).alias("kind"), "key", "doc_id", F.lit(0).cast("long").alias("buckets"))
+    held = filters.select("shard", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))).alias("salt"), F.lit(0).alias("kind"), F.col("filter").alias("key"), F.lit(0).cast("long").alias("doc_id"), "buckets")
+
+    def run(batches):
+        now, made = None, None
+        for batch in batches:
+            kind, shard = batch["kind"].to_numpy(), batch["shard"].to_numpy()
+            edges = np.append(np.flatnonzero(np.append(True, (np.diff(shard) != 0) | (np.diff(kind) != 0))), len(kind)) if len(kind) else []
+            for a, b in zip(edges, edges[1:]):
+                part = batch.slice(a, b - a)
+                if kind[a] == 0:
+                    now, made = shard[a], CuckooFilter(part["buckets"][0].as_py(), np.frombuffer(part["key"][0].as_py(), FINGER).reshape(-1, SLOTS))
+                elif now == shard[a]:
+                    yield part.filter(pa.array(made.holds(*_halves(part["key"].to_pylist())))).select(["key", "doc_id"])
+
+    dealt = held.unionByName(asked).repartition(max(width(rows.sparkSession), filters.count() * salts // 8), "shard", "salt").sortWithinPartitions("shard", "salt", "kind")
+    return dealt.mapInArrow(run, "key binary, doc_id long")
+
+
 @dataclass(frozen=True)
 class LineIndex:
     """What line dedup knows of a corpus. Tables in the shared folder; each change gives a new index."""
@@ -174,13 +201,15 @@ class LineIndex:
     counts: DataFrame
     filters: DataFrame
     least: int = 10
-    most_bytes: int = 64 << 20
+    bits: int = 12  # of a digest that name its shard
+    most_bytes: int = 64 << 20  # of filters that are broadcast
 
     @classmethod
     def build(cls, docs: DataFrame, least: int = 10, id_col: str = "doc_id", text_col: str = "text") -> LineIndex:
         rows = materialise(postings(id_and_text(docs, id_col, text_col), least))
         counts = materialise(counted(rows).where("refs > 1"))
-        return cls(rows, counts, materialise(filters_of(counts)), least)
+        bits = min(24, max(12, (counts.count() >> 18).bit_length()))  # some 2^18 keys, 1 MB of filter, a shard
+        return cls(rows, counts, materialise(filters_of(counts, bits)), least, bits)
 
     def insert(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> LineIndex:
         """With more documents. Only keys of the new ones are counted again."""
@@ -211,28 +240,30 @@ class LineIndex:
             full = not made.insert(*(x[into] for x in halves)) if into.any() else False
             return pa.table({"shard": pa.array([shard], pa.int32()), "buckets": pa.array([0 if full else made.buckets], pa.int64()), "filter": pa.array([b"" if full else made.table.tobytes()], pa.binary())})
 
-        moved = moves.withColumn("shard", _shard(F.col("key")))
+        moved = moves.withColumn("shard", _shard(F.col("key"), self.bits))
         filters = materialise(self.filters.groupBy("shard").cogroup(moved.groupBy("shard")).applyInArrow(update, "shard int, buckets long, filter binary"))
         full = filters.where("buckets = 0").select("shard")  # these outgrew their size and are built anew from the counts
-        renewed = filters_of(counts.withColumn("shard", _shard(F.col("key"))).join(full, "shard", "left_semi"))
+        renewed = filters_of(counts.withColumn("shard", _shard(F.col("key"), self.bits)).join(full, "shard", "left_semi"), self.bits)
         return replace(self, postings=rows, counts=counts, filters=materialise(filters.where("buckets > 0").unionByName(renewed)))
 
     def dropped(self) -> DataFrame:
         """doc_id, keys: those whose lines the document loses."""
-        rows = _passing(self.postings, self.filters, self.most_bytes)
-        rows = rows.join(self.counts.select("key", "first_doc_id"), "key").where("doc_id != first_doc_id")
+        rows = materialise(_passing(self.postings, self.filters, self.bits, self.most_bytes))
+        total = self.counts.agg(F.sum("refs")).first()[0] or 0
+        rows = join_facts(rows, self.counts, "key", "refs", total).where("doc_id != first_doc_id")
         return rows.groupBy("doc_id").agg(F.collect_set("key").alias("keys"))
 
     def kept_rows(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", counts: bool = False) -> DataFrame:
         """All columns of docs, the text without the lines it loses; with counts also n_lines, n_dropped."""
-        gone = self.dropped().toDF("__id", "__keys")
-        joined = docs.join(gone, F.coalesce(F.col(id_col).cast("long"), F.lit(int(NULL_ID))) == gone["__id"], "left").drop("__id")
+        id_, keys_ = unused(docs, "__id"), unused(docs, "__keys")
+        gone = self.dropped().toDF(id_, keys_)
+        joined = docs.join(gone, F.coalesce(docs[id_col].cast("long"), F.lit(int(NULL_ID))) == gone[id_], "left").drop(id_)
         least, added = self.least, ["n_lines", "n_dropped"] if counts else []
 
         def run(batches):
             for batch in (part for whole in batches for part in slices(whole, text_col, 4 << 20)):
                 texts, n, dropped = [], [], []
-                for text, keys in zip(byte_texts(batch[text_col]), batch["__keys"].to_pylist()):
+                for text, keys in zip(byte_texts(batch[text_col]), batch[keys_].to_pylist()):
                     lines = text.split(b"\n")
                     stay = lines
                     if keys:
@@ -241,13 +272,13 @@ class LineIndex:
                     texts.append(b"\n".join(stay))
                     n.append(len(lines))
                     dropped.append(len(lines) - len(stay))
-                others = [c for c in batch.schema.names if c not in (text_col, "__keys")]
+                others = [c for c in batch.schema.names if c not in (text_col, keys_)]
                 columns = [*(batch[c] for c in others), pa.array(texts, pa.binary()).cast(pa.string()), *(pa.array(x, pa.int64()) for x in (n, dropped)[: len(added)])]
                 yield pa.RecordBatch.from_arrays(columns, [*others, text_col, *added])
             trim()
 
-        kept = joined.select(*(c for c in docs.columns if c != text_col), text_col, "__keys")
-        schema = T.StructType([f for f in kept.schema.fields if f.name not in (text_col, "__keys")]).add(text_col, T.StringType())
+        kept = joined.select(*(c for c in docs.columns if c != text_col), text_col, keys_)
+        schema = T.StructType([f for f in kept.schema.fields if f.name not in (text_col, keys_)]).add(text_col, T.StringType())
         for name in added:
             schema = schema.add(name, T.LongType())
         return kept.mapInArrow(run, schema).select(*docs.columns, *added)
