@@ -23,43 +23,66 @@ from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from seriesmend.llm.common import id_and_text, materialise, shared_folder, slices, spread, table
 from seriesmend.llm.pretokens import PieceMemo, spelled
-from seriesmend.llm.storage import create, opened
+from seriesmend.llm.storage import create, mapped, opened
 
-_encoders: dict[tuple[str, str], PieceMemo] = {}
+class LibraryEncoder:
+    """Ids of whole texts by the tokenizers library, as it gives them without special tokens added around a text.
 
+    The library sees each distinct piece of a worker's texts once. Pieces without white space inside are handed
+    over in lines, many to a call; a line feed between them is a pre-token of its own, and the ids part where
+    its id stands. Tokens added to the vocabulary are matched before a text falls into pieces, so a text that
+    spells one goes to the library whole."""
 
-def encoder(path: str, pattern: str) -> PieceMemo:
-    """Ids by the tokenizers library, which sees each distinct piece of a worker's texts once.
-
-    Pieces without white space inside are handed over in lines, many to a call; a line feed between them is
-    a pre-token of its own, and the ids part where its id stands."""
-    if (path, pattern) not in _encoders:
+    def __init__(self, path: str, pattern: str):
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
-        tokenizer = Tokenizer.from_file(path)
-        tokenizer.encode_special_tokens = True
-        (feed,) = tokenizer.encode("\n", add_special_tokens=False).ids
-
-        def lines(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
-            """Ids of each text with the line feed before it. texts: without white space but for a blank in front"""
-            calls = tokenizer.encode_batch_fast(["\n" + "\n".join(texts[at : at + 1000]) for at in range(0, len(texts), 1000)], add_special_tokens=False)
-            ids = np.array(list(chain.from_iterable(x.ids for x in calls)), np.uint32)
-            return ids, np.diff(np.append(np.flatnonzero(ids == feed), len(ids)))
-
-        def encode_many(pieces: list) -> tuple[list, np.ndarray, np.ndarray]:
-            plain = [p for p in pieces if type(p) is str]
-            after_blank, after_feed = [p for p in plain if p[0] != "\n"], [p for p in plain if p[0] == "\n" and len(p) > 1]
-            rest = [p for p in pieces if type(p) is tuple or p == "\n"]
-            ids, n = lines([f" {p}" for p in after_blank])
-            more, k = lines([p[1:] for p in after_feed])
-            found = [x.ids for x in tokenizer.encode_batch_fast([spelled(p) for p in rest], add_special_tokens=False)]
-            flat = np.concatenate([ids[ids != feed], more, np.fromiter(chain.from_iterable(found), np.uint32)])
-            return after_blank + after_feed + rest, flat, np.concatenate([n - 1, k, np.fromiter(map(len, found), np.int64, len(found))])
-
-        _encoders[path, pattern] = PieceMemo(pattern, encode_many)
+        self.tokenizer = Tokenizer.from_file(path)
+        self.added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values() if t.content]
+        self.largest = max(self.tokenizer.get_vocab(with_added_tokens=True).values(), default=0)
+        (self.feed,) = self.tokenizer.encode("\n", add_special_tokens=False).ids
+        self.memo = PieceMemo(pattern, self._pieces)
+
+    def _library(self, texts: list[str]) -> list[list[int]]:
+        return [x.ids for x in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def _lines(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of each text with the line feed before it. texts: without white space but for a blank in front"""
+        calls = self._library(["\n" + "\n".join(texts[at : at + 1000]) for at in range(0, len(texts), 1000)])
+        ids = np.fromiter(chain.from_iterable(calls), np.uint32, sum(map(len, calls)))
+        return ids, np.diff(np.append(np.flatnonzero(ids == self.feed), len(ids)))
+
+    def _pieces(self, pieces: list) -> tuple[list, np.ndarray, np.ndarray]:
+        after_blank, after_feed, rest = [], [], []
+        for p in pieces:
+            (rest if type(p) is tuple or p == "\n" else after_feed if p[:1] == "\n" else after_blank).append(p)
+        ids, n = self._lines([f" {p}" for p in after_blank])
+        more, k = self._lines([p[1:] for p in after_feed])
+        found = self._library([spelled(p) for p in rest])
+        flat = np.concatenate([ids[ids != self.feed], more, np.fromiter(chain.from_iterable(found), np.uint32)])
+        return after_blank + after_feed + rest, flat, np.concatenate([n - 1, k, np.fromiter(map(len, found), np.int64, len(found))])
+
+    def __call__(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts end to end, and how many each has."""
+        whole = [i for i, x in enumerate(texts) if any(t in x for t in self.added)]
+        if not whole:
+            return self.memo(texts)
+        held = set(whole)
+        ids, n = self.memo([x for i, x in enumerate(texts) if i not in held])
+        parts = iter(np.split(ids, np.cumsum(n)[:-1]) if len(n) else [])
+        out = [np.array(self._library([x])[0], np.uint32) if i in held else next(parts) for i, x in enumerate(texts)]
+        return np.concatenate(out), np.array(list(map(len, out)), np.int64)
+
+
+_encoders: dict[tuple[str, str], LibraryEncoder] = {}
+
+
+def encoder(path: str, pattern: str) -> LibraryEncoder:
+    """One for each worker process and tokenizer."""
+    if (path, pattern) not in _encoders:
+        _encoders[path, pattern] = LibraryEncoder(path, pattern)
     return _encoders[path, pattern]
 
 
@@ -99,8 +122,11 @@ class ShardWriter:
 
 
 class ShardReader:
+    """Sequences of a shard. Of a file on a mounted store nothing is read but the pages that a view touches, and ids
+    are views of the mapping; of any other store a sequence costs the read of its batch."""
+
     def __init__(self, uri: str):
-        self.file = pa.ipc.open_file(opened(uri))
+        self.file = pa.ipc.open_file(mapped(uri))
         self.length = self.file.schema.field("ids").type.list_size
         self.rows = self.file.get_batch(0).num_rows if self.file.num_record_batches else 1
         self.at, self.flat = -1, np.zeros(0, np.uint32)
@@ -146,14 +172,15 @@ def by_ranges(docs: DataFrame, parts: int, most: int = 4096) -> DataFrame:
 PLACES = pa.schema([("doc_id", pa.int64()), ("start", pa.int64()), ("n_tokens", pa.int64())])
 
 
-def write_shards(docs: DataFrame, tokenizer: str, pattern: str, end_id: int, folder: str | None = None, length: int = 2048, rows: int = 128, vocabulary: int = 50_257, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def write_shards(docs: DataFrame, tokenizer: str, pattern: str, end_id: int, folder: str | None = None, length: int = 2048, rows: int = 128, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Writes the shards and returns their list in order: shard, uri, n_docs, n_tokens, first (ids in all shards before it)."""
     spark = docs.sparkSession
-    folder, dtype = folder or shared_folder(spark), "uint16" if max(vocabulary, end_id + 1) <= 1 << 16 else "uint32"
+    folder = folder or shared_folder(spark)
 
     def write(batches):
         encode, shard, places, out = encoder(tokenizer, pattern), TaskContext.get().partitionId(), [], None
         uri = f"{folder}/{shard:06d}-{uuid.uuid4().hex}.arrow"
+        dtype = "uint16" if max(encode.largest, end_id) < 1 << 16 else "uint32"
         for batch in batches:
             for part in slices(batch, "text", 3 << 20):
                 out = out or ShardWriter(uri, dtype, length, rows)

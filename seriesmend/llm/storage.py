@@ -5,6 +5,7 @@ row was kept, so a task that is run again after a lost executor leaves an orphan
 
 from __future__ import annotations
 
+import pyarrow as pa
 import pyarrow.fs
 
 
@@ -25,3 +26,9 @@ def opened(uri: str):
     """For random access; range reads where the store has them."""
     store, path = place(uri)
     return store.open_input_file(path)
+
+
+def mapped(uri: str):
+    """A memory map where the store is mounted here, so batches are views of the file; else as opened."""
+    store, path = place(uri)
+    return pa.memory_map(path) if isinstance(store, pyarrow.fs.LocalFileSystem) else store.open_input_file(path)
