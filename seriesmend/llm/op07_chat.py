@@ -10,7 +10,7 @@ and every `<` and `\\` of a role or text is preceded by a `\\`, so what a text s
 mark, and reading back undoes exactly that. The loss mask covers the content of assistant turns.
 
 Turns are formatted one by one, before any exchange, so a conversation that holds a third of all rows costs
-no task more than its turns. Digests over a conversation are taken from its turns as they stream by in
+no task more than its turns. An unknown type of part is an error that stops the job. Digests over a conversation are taken from its turns as they stream by in
 order, with the state of one conversation in memory. Turns of equal number go by role, then text; null
 numbers come first; null roles and texts count as empty; rows without conversation id form one conversation
 of null id; repeated rows are turns of their own; an empty table gives no rows (the query adds its own
@@ -26,7 +26,7 @@ from dataclasses import dataclass, field
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession, functions as F
 
-from seriesmend.llm.common import table, width
+from seriesmend.llm.common import halves, slices, spread, table
 
 PARTS = "array<struct<type: string, text: string, ref: string, width: int, height: int, seconds: double, pages: int>>"
 ATTACHMENTS = pa.list_(pa.struct([("kind", pa.string()), ("ref", pa.string()), ("at", pa.int32()), ("tokens", pa.int64())]))
@@ -104,7 +104,7 @@ def format_turns(turns: DataFrame, costs: TokenCosts | None = None, id_col: str
     rows = turns.select(F.col(id_col).cast("long").alias("conv_id"), F.col(turn_col).cast("long").alias("turn"), F.coalesce(F.col(role_col).cast("string"), F.lit("")).alias("role"), parts.alias("parts"))
 
     def run(batches):
-        for batch in batches:
+        for batch in (part for whole in batches for part in halves(whole, 4 << 20)):
             segments, starts, ends, attached = [], [], [], []
             for role, content in zip(batch["role"].to_pylist(), batch["parts"].to_pylist()):
                 flat = Flattener(costs)
@@ -120,17 +120,31 @@ def format_turns(turns: DataFrame, costs: TokenCosts | None = None, id_col: str
     return rows.mapInArrow(run, "conv_id long, turn long, role string, segment string, loss_start int, loss_end int, attachments array<struct<kind: string, ref: string, at: int, tokens: long>>")
 
 
-_turn = re.compile(r"<\|((?:[^\\<|]|\\.)*)\|>((?:[^\\<]|\\.|<\|(?:image|audio|document):\d+\|>)*)<\|end\|>", re.DOTALL)
+_in_role, _in_text = re.compile(r"\\.|[<|]", re.DOTALL), re.compile(r"\\.|<", re.DOTALL)
+_placeholder = re.compile(r"<\|(?:image|audio|document):\d+\|>")
+
+
+def _until(text: str, at: int, stops: re.Pattern, mark: str) -> int:
+    """Where mark stands, past escapes and placeholders; looks at each character once and keeps none."""
+    for m in stops.finditer(text, at):
+        if m[0][0] == "\\" or _placeholder.match(text, m.start()):
+            continue
+        if text.startswith(mark, m.start()):
+            return m.start()
+        break
+    raise ValueError(f"no {mark} after {at}")
 
 
 def parse(formatted: str) -> list[tuple[str, str]]:
     """(role, text) of each turn of a formatted conversation; placeholders stay in the text."""
     found, at = [], 0
     while at < len(formatted):
-        if not (m := _turn.match(formatted, at)):
+        if not formatted.startswith("<|", at):
             raise ValueError(f"no turn at {at}")
-        found.append((unescape(m[1]), unescape(m[2])))
-        at = m.end()
+        bar = _until(formatted, at + 2, _in_role, "|>")
+        end = _until(formatted, bar + 2, _in_text, "<|end|>")
+        found.append((unescape(formatted[at + 2 : bar]), unescape(formatted[bar + 2 : end])))
+        at = end + 7
     return found
 
 
@@ -159,7 +173,7 @@ def read_back(segments: DataFrame) -> DataFrame:
             out.clear()
             return made
 
-        for batch in batches:
+        for batch in (part for whole in batches for part in slices(whole, "segment", 4 << 20)):
             for conv, segment, start, end in zip(*(batch[c].to_pylist() for c in ("conv_id", "segment", "loss_start", "loss_end"))):
                 if now != (conv,):
                     if state:
@@ -177,7 +191,7 @@ def read_back(segments: DataFrame) -> DataFrame:
             done()
         yield batch_of()
 
-    dealt = segments.repartition(width(segments.sparkSession), "conv_id").sortWithinPartitions("conv_id", "turn", "role", "segment")
+    dealt = segments.repartition(spread(segments, 32 << 20), "conv_id").sortWithinPartitions("conv_id", "turn", "role", "segment")
     return dealt.select("conv_id", "segment", "loss_start", "loss_end").mapInArrow(run, "conv_id long, n_turns long, turns_sha256 string, loss_chars long, loss_sha256 string, formatted_chars long")
 
 
