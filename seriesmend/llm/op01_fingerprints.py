@@ -21,7 +21,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from seriesmend.llm.common import id_and_text, materialise, spread, table
+from seriesmend.llm.common import id_and_text, join_facts, materialise, spread, table
 
 
 def fold(text: str) -> bytes:
@@ -52,8 +52,8 @@ def collisions(docs: DataFrame, prints: DataFrame, id_col: str = "doc_id", text_
 
     A bit set of fixed size, over hashed ids of rows in shared buckets, keeps most lone texts out of the
     comparison; those that slip through are compared with nothing."""
-    shared = prints.groupBy("fingerprint").agg(F.count("*").alias("n")).where("n > 1").select("fingerprint")
-    slots = prints.join(shared, "fingerprint", "left_semi").select(_slot(F.col("doc_id")).alias("slot"))
+    shared = prints.groupBy("fingerprint").agg(F.count("*").alias("n")).where("n > 1")
+    slots = join_facts(prints.select("fingerprint", "doc_id"), shared, "fingerprint", "n", prints.count()).select(_slot(F.col("doc_id")).alias("slot"))
     rows = slots.groupBy(F.bitmap_bucket_number("slot").alias("row")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("slot")).alias("bits")).collect()
     bits = np.zeros((SET_BITS // ROW_BITS + 1, ROW_BITS // 8), np.uint8)
     for r in rows:
