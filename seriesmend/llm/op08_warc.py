@@ -26,7 +26,7 @@ import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from seriesmend.llm.common import materialise, shared_folder, slices, spread, table
+from seriesmend.llm.common import join_facts, materialise, shared_folder, slices, spread, table
 from seriesmend.llm.storage import create, opened
 
 CRLF = "\r\n"
@@ -68,8 +68,8 @@ def parse_record(raw: bytes) -> dict:
 def revisits(pages: DataFrame, least: int) -> DataFrame:
     """page_id, digest, refers_to of each record that repeats an earlier payload. pages: page_id, html."""
     seen = pages.select("page_id", F.sha2("html", 256).alias("digest")).where(F.octet_length("html") >= least)
-    first = seen.groupBy("digest").agg(F.min("page_id").alias("refers_to"), F.count("*").alias("n")).where("n > 1 and refers_to is not null").drop("n")
-    return seen.join(first, "digest").where("page_id != refers_to").select("page_id", "digest", "refers_to").distinct()
+    first = seen.groupBy("digest").agg(F.min("page_id").alias("refers_to"), F.count("*").alias("n")).where("n > 1 and refers_to is not null")
+    return join_facts(seen, first, "digest", "n", pages.count()).where("page_id != refers_to").select("page_id", "digest", "refers_to").distinct()
 
 
 def write_archives(pages: DataFrame, folder: str | None = None, least: int = 100, roll: int = 256 << 20, date: str = "2024-01-01T00:00:00Z", id_col: str = "page_id", url_col: str = "url", payload_col: str = "html") -> DataFrame:
