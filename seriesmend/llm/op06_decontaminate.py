@@ -5,7 +5,7 @@ threshold share misses at most m - ceil(threshold * m) of its n-grams, so of its
 least hashes, its bottom sketch, the document holds one at least: a sketch whose length follows from
 the partition finds every such document however long it is, where signatures of one length for all sizes
 would fade with the ratio of sizes. A document's n-grams that hit a sketch name candidate items, and for
-these the whole sets of both are compared.
+these the whole sets of both are compared, n-gram by n-gram in their own words.
 
 Words and n-grams are as in the n-gram join; an item or document of fewer than n words has one n-gram, its
 whole sequence, and matches the same sequence only. Null or empty items and documents match nothing;
@@ -23,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from seriesmend.llm.common import byte_texts, id_and_text, slices, table
-from seriesmend.llm.shingles import shingle_hashes
+from seriesmend.llm.shingles import shingle_hashes, shingles
 
 
 class ItemIndex:
@@ -43,10 +43,16 @@ class ItemIndex:
         flat, self.sketch_owner = flat[order], of[order]
         self.sketch, first = np.unique(flat, return_index=True)
         self.edges = np.append(first, len(flat))
-        self.sets = sets
+        self.n_words, self.texts, self.spelled = n_words, [t for _, t in items], {}
 
-    def search(self, grams: list[np.ndarray]) -> list[tuple[int, int, int]]:
+    def _item(self, i: int) -> set[bytes]:
+        if i not in self.spelled:
+            self.spelled[i] = shingles(self.texts[i], self.n_words)
+        return self.spelled[i]
+
+    def search(self, texts: list[bytes]) -> list[tuple[int, int, int]]:
         """(row, item, n-grams in common) of all pairs that meet the threshold."""
+        grams = shingle_hashes(texts, self.n_words)
         if not len(self.sketch) or not grams:
             return []
         flat = np.concatenate(grams)
@@ -54,11 +60,11 @@ class ItemIndex:
         at = np.minimum(np.searchsorted(self.sketch, flat), len(self.sketch) - 1)
         hit = np.flatnonzero(self.sketch[at] == flat)
         met = {(r, i) for r, k in zip(row[hit].tolist(), at[hit].tolist()) for i in self.sketch_owner[self.edges[k] : self.edges[k + 1]].tolist()}
-        found, own, last = [], None, -1
+        found, own, last = [], set(), -1
         for r, i in sorted(met):
             if r != last:
-                own, last = np.unique(grams[r]), r
-            common = len(np.intersect1d(own, self.sets[i], assume_unique=True))
+                own, last = shingles(texts[r], self.n_words), r
+            common = len(own & self._item(i))
             if common >= self.need[i]:
                 found.append((r, i, common))
         return found
@@ -97,7 +103,7 @@ def _search(docs: DataFrame, shared, key: str, threshold: int, n_words: int) ->
         look = index(key, shared, threshold, n_words)
         for batch in batches:
             for part in slices(batch, "text", 2 << 20):
-                found = look.search(shingle_hashes(byte_texts(part["text"]), n_words))
+                found = look.search(byte_texts(part["text"]))
                 ids = part["doc_id"].take(pa.array([r for r, _, _ in found], pa.int64()))
                 size = [int(look.size[i]) for _, i, _ in found]
                 common = [k for _, _, k in found]

@@ -41,3 +41,9 @@ def shingle_hashes(texts: list[bytes], n: int = 5) -> list[np.ndarray]:
             out.append(np.zeros(0, np.uint64))
         at += k
     return out
+
+
+def shingles(text: bytes, n: int = 5) -> set[bytes]:
+    """The distinct n-word shingles of a text in their own words; of fewer words, one of all."""
+    words = words_of(text)
+    return {b" ".join(words[i : i + n]) for i in range(max(len(words) - n, 0) + 1)} if words else set()
