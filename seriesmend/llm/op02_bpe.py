@@ -31,7 +31,11 @@ class MinimalPerfectHash:
 
     def __init__(self, keys: list[bytes], per_bucket: int = 4):
         self.n, self.buckets = len(keys), max(1, -(-len(keys) // per_bucket))
-        h = self._hash(keys)
+        if len(set(keys)) < len(keys):
+            raise ValueError("keys must differ")
+        self.salt = 0
+        while len(np.unique(h := self._hash(keys))) < len(keys):  # two keys of one hash would never part
+            self.salt += 1
         bucket = (h % np.uint64(self.buckets)).astype(np.int64)
         order = np.argsort(bucket, kind="stable")
         edges = np.searchsorted(bucket[order], np.arange(self.buckets + 1))
@@ -54,8 +58,9 @@ class MinimalPerfectHash:
                 left = np.delete(left, won)
         self.seeds[self.direct] = np.flatnonzero(~taken)
 
-    @staticmethod
-    def _hash(keys: list[bytes]) -> np.ndarray:
+    def _hash(self, keys: list[bytes]) -> np.ndarray:
+        if self.salt:
+            return np.fromiter((xxhash.xxh3_64_intdigest(k, seed=self.salt) for k in keys), np.uint64, len(keys))
         return np.fromiter(map(xxhash.xxh3_64_intdigest, keys), np.uint64, len(keys))
 
     def _place(self, h: np.ndarray, seed) -> np.ndarray:
