@@ -116,6 +116,16 @@ def test_fingerprints_edges(spark, edge, empty):
 # byte-level BPE
 
 
+def test_perfect_hash_parts_equal_hashes(monkeypatch):
+    plain = MinimalPerfectHash._hash
+    monkeypatch.setattr(MinimalPerfectHash, "_hash", lambda self, keys: plain(self, keys) // np.uint64(1 if self.salt else 1 << 62))
+    keys = [b"a", b"b", b"c", b"d", b"e", b"f"]
+    made = MinimalPerfectHash(keys)
+    assert made.salt == 1
+    with pytest.raises(ValueError):
+        MinimalPerfectHash([b"a", b"a"])
+
+
 def test_perfect_hash():
     keys = [str(i).encode() for i in range(5000)]
     assert sorted(MinimalPerfectHash(keys).places(keys).tolist()) == list(range(5000))
@@ -166,6 +176,58 @@ def test_language(spark, table, empty):
     assert nothing.where(F.col("lang_pred") != "und").count() == 0 and predict(empty, model).count() == 0
 
 
+def brute_language(rows, texts, smoothing=0.5, longest=5, evidence=30):
+    """rows: (text, lang) to learn from. The prediction of each text, one word and one language at a time."""
+    words = {}
+    for text, lang in rows:
+        words.setdefault(lang, Counter()).update(words_of(text.lower()))
+    grams = {lang: {n: Counter() for n in range(1, longest + 1)} for lang in words}
+    for lang, own in words.items():
+        for word, k in own.items():
+            for n in range(1, longest + 1):
+                for i in range(len(word) + 3 - n):
+                    grams[lang][n][f"<{word}>"[i : i + n]] += k
+    known = set().union(*words.values())
+    known_grams = {n: set().union(*(g[n] for g in grams.values())) for n in range(1, longest + 1)}
+    languages, out = sorted(words), []
+
+    def log_frequency(counts, text, vocabulary):
+        return np.log((counts[text] + smoothing) / (sum(counts.values()) + smoothing * len(vocabulary)))
+
+    def scores(word):
+        if word in known:
+            return [log_frequency(words[x], word, known) for x in languages]
+        for n in range(min(longest, len(word) + 2), 0, -1):
+            met = [g for i in range(len(word) + 3 - n) if (g := f"<{word}>"[i : i + n]) in known_grams[n]]
+            if met:
+                return [np.mean([log_frequency(grams[x][n], g, known_grams[n]) for g in met]) for x in languages]
+        return [0.0] * len(languages)
+
+    for text in texts:
+        split = words_of((text or "").lower())
+        if not split:
+            out.append(("und", 0.0))
+            continue
+        total = np.mean([scores(w) for w in split], axis=0) * min(len(split), evidence)
+        odds = np.exp(total - total.max())
+        out.append((languages[int(np.argmax(odds))], odds.max() / odds.sum()))
+    return out
+
+
+def test_language_brute_force(spark, table):
+    """Prediction and score of whole texts as one word at a time gives them."""
+    from pyspark.sql import functions as F
+
+    from seriesmend.llm.op03_language import held_out
+
+    rows = [(r["text"], r["lang"]) for r in table.where(~held_out() & F.expr("text is not null and lang is not null and length(text) < 600")).collect()][:40]
+    model = fit(spark.createDataFrame([(i, *r) for i, r in enumerate(rows)], "doc_id long, text string, lang string"))
+    asked = [r["text"] for r in table.where(held_out() & (F.length("text") < 400)).collect()][:30] + ["", None, "12 34", "zzzz", "Ünïcode ÉTÉ the"]
+    got = predict(spark.createDataFrame(list(enumerate(asked)), "doc_id long, text string"), model).orderBy("doc_id").collect()
+    for r, (lang, score) in zip(got, brute_language(rows, asked)):
+        assert r["lang_pred"] == lang and r["score"] == pytest.approx(score, abs=1e-9)
+
+
 def test_language_counts_whole(spark):
     """No language crowds out another: neither from the counts kept nor from the sample."""
     letters = "abcdefghijklmnopqrstuvwxyz"
@@ -318,6 +380,23 @@ def test_line_dedup_edges(spark, edge, empty):
     rows = LineIndex.build(edge).kept_rows(edge)
     assert rows.columns == edge.columns and rows.count() == len(EDGE)
     assert LineIndex.build(empty).kept(empty).count() == 0
+    named = edge.selectExpr("doc_id", "text", "keys as __keys", "keys as __id", "keys as __ID_", "keys as first_doc_id")
+    assert LineIndex.build(named).kept_rows(named).columns == named.columns
+
+
+def test_line_dedup_filters_by_shard(spark, table):
+    """Beyond the bound of a broadcast the filters still stand before the join, and let the same lines through."""
+    from dataclasses import replace
+
+    found = LineIndex.build(table)
+    passed = op05_line_dedup._passing_by_shard(found.postings, found.filters, found.bits, each=1)
+    repeated = {bytes(r["key"]) for r in found.counts.collect()}
+    rows = [(bytes(r["key"]), r["doc_id"]) for r in passed.collect()]
+    every = [(bytes(r["key"]), r["doc_id"]) for r in found.postings.collect()]
+    assert sorted(x for x in rows if x[0] in repeated) == sorted(x for x in every if x[0] in repeated)
+    assert len(rows) < len(every)
+    kept = lambda x: {(r["doc_id"], r["text"]) for r in x.kept(table).collect()}
+    assert kept(replace(found, most_bytes=-1)) == kept(found)
 
 
 # decontamination
@@ -358,6 +437,16 @@ def test_chat_edges(spark):
     assert op07_chat.read_back(op07_chat.format_turns(turns.limit(0))).count() == 0
 
 
+def test_chat_long_turn():
+    """Reading back looks at each character of a turn once."""
+    text = "a<b\\|" * 1_000_000
+    formatted = f"<|assistant|>{op07_chat.escape(text)}<|end|><|{op07_chat.escape_role('<|x|>')}|><|image:0|><|end|>"
+    assert op07_chat.parse(formatted) == [("assistant", text), ("<|x|>", "<|image:0|>")]
+    for bad in ("<|user|>a", "<|user|>a<b<|end|>", "user", "<|us<er|>a<|end|>"):
+        with pytest.raises(ValueError):
+            op07_chat.parse(bad)
+
+
 def test_chat_parts(spark):
     parts = [("text", "see <", None, None, None, None, None), ("image", None, "s3://i", 100, 50, None, None), ("audio", None, "s3://a", None, None, 2.0, None), ("document", None, "s3://d", None, None, None, 3)]
     turns = spark.createDataFrame([(1, 0, "assistant", parts)], f"conv_id long, turn long, role string, content {op07_chat.PARTS}")
@@ -398,7 +487,6 @@ def test_token_files(spark, table, docs, edge, empty):
     from tokenizers import Tokenizer
 
     library = Tokenizer.from_file(JSON)
-    library.encode_special_tokens = True
     shards = write_shards(table, JSON, PATTERN, 2, length=64, rows=8)
     out = {r["doc_id"]: r for r in read_documents(shards).collect()}
     at, flat = 0, []
@@ -418,6 +506,19 @@ def test_token_files(spark, table, docs, edge, empty):
     assert read_documents(write_shards(empty, JSON, PATTERN, 2)).count() == 0
 
 
+def test_token_files_added_tokens(spark):
+    """A text that spells a token added to the vocabulary has its id, as with the library."""
+    from tokenizers import Tokenizer
+
+    library = Tokenizer.from_file(JSON)
+    texts = ["a <|endoftext|> b", "plain", "<|endoftext|>", "x<|endoftext|><|endoftext|>\n\ny", "<|endoftext|ing", ""]
+    df = spark.createDataFrame([(i, t) for i, t in enumerate(texts)], "doc_id long, text string")
+    out = {r["doc_id"]: (r["n_tokens"], r["ids_crc32"]) for r in read_documents(write_shards(df, JSON, PATTERN, 2)).collect()}
+    want = [library.encode(t, add_special_tokens=False).ids + [2] for t in texts]
+    assert want[0] == [64, 220, 50256, 275, 2]
+    assert out == {i: (len(ids), zlib.crc32(np.array(ids, "<u4").tobytes())) for i, ids in enumerate(want)}
+
+
 # repeated byte strings
 
 
