@@ -3,8 +3,8 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
 
-import numpy as np
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
 from seriesmend import workloads
@@ -12,7 +12,7 @@ from seriesmend.catalog import sql
 from seriesmend.config import RankConfig, RecoverConfig, SignConfig
 from seriesmend.functions import linalg
 from seriesmend.operators import augment, centroid, gaps, metrics, panel, prefill, rank, recover, signs, state
-from seriesmend.session import materialise
+from seriesmend.session import materialise, shared_folder
 from seriesmend.sources import panels
 from seriesmend.streaming import events
 
@@ -195,8 +195,8 @@ def tiny(spark, extra: bool = False) -> DataFrame:
 
 @query(f"{sql.INT} SELECT CAST(sum(a) AS BIGINT) AS sa, CAST(sum(b) AS BIGINT) AS sb FROM i")
 def centroid_sum_int(spark, sf):
-    s = int_panel(spark, sf).agg(linalg.vector_sum(F.col("x"), 2).alias("s"))
-    return s.select(F.col("s")[0].cast("long").alias("sa"), F.col("s")[1].cast("long").alias("sb"))
+    a, b = signs.centroid_sum(int_panel(spark, sf), 2)
+    return spark.createDataFrame([(int(a), int(b))], "sa long, sb long")
 
 
 def _signed(v: str) -> str:
@@ -240,13 +240,13 @@ def lookahead_int(spark, sf):
 @query(f"{sql.INT}, {sql.WEIGHTS}, u AS (SELECT *, CASE WHEN v < 0 THEN -1 ELSE 1 END AS za FROM v), s AS (SELECT CAST(sum(za * a) AS HUGEINT) AS ta, CAST(sum(za * b) AS HUGEINT) AS tb FROM u) SELECT count(*) FILTER (WHERE za * (a * ta + b * tb - za * (CAST(a AS HUGEINT) * a + CAST(b AS HUGEINT) * b)) < 0) AS disagreeing FROM u, s")
 def lookahead_check_int(spark, sf):
     u = materialise(_weights(spark, sf).withColumn("z", signs.anticipate(F.col("v"), F.col("z"))).drop("v"))
-    return signs.weights(u, signs.centroid_sum(u, 2, "z")).agg(F.count_if(F.col("z") * F.col("v") < 0).alias("disagreeing"))
+    return spark.createDataFrame([(signs.disagreeing(u, 2),)], "disagreeing long")
 
 
 @query(f"{sql.INT} SELECT round((CAST(sum(a) AS DOUBLE) * sum(a) + CAST(sum(b) AS DOUBLE) * sum(b) - sum(CAST(a AS DOUBLE) * a + CAST(b AS DOUBLE) * b)) / 1e15, 4) + 0.0 AS objective FROM i")
 def objective_int(spark, sf):
-    p = int_panel(spark, sf).agg(linalg.vector_sum(F.col("x"), 2).alias("s"), F.sum(linalg.norm2(F.col("x"))).alias("q"))
-    return p.select((F.round((linalg.norm2(F.col("s")) - F.col("q")) / 1e15, 4) + F.lit(0.0)).alias("objective"))
+    found = signs.objective(int_panel(spark, sf).withColumn("z", F.lit(1)), 2)
+    return spark.createDataFrame([(round(found / 1e15, 4) + 0.0,)], "objective double")
 
 
 def _found(p: DataFrame, strategy: str, start=None) -> DataFrame:
@@ -278,6 +278,19 @@ def sign_brute_force_tiny5(spark, sf):
     return signs.brute_force(tiny(spark), 2, 5).agg(F.max("size2").alias("size2"))
 
 
+_INT = sql.INT.replace("WITH", "WITH RECURSIVE", 1)
+
+
+@query(f"{_INT}, {sql.single_flip()}{_ZF}")
+def sign_single_flip_int(spark, sf):
+    return _found(int_panel(spark, sf), "single_flip")
+
+
+@query(f"{_INT}, {sql.anticipatory()}")
+def sign_anticipatory_int(spark, sf):
+    return _found(int_panel(spark, sf), "anticipatory")
+
+
 @query(f"{sql.INT.replace('WITH', 'WITH RECURSIVE', 1)}, {sql.multiflip()} SELECT CAST(seq AS BIGINT) AS seq, CAST(CASE WHEN a * sa + b * sb < 0 THEN -1 ELSE 1 END AS INTEGER) * CAST(CASE WHEN sa < 0 THEN -1 ELSE 1 END AS INTEGER) AS z FROM fin, i")
 def sign_multiflip_int(spark, sf):
     p = materialise(int_panel(spark, sf))
@@ -291,9 +304,6 @@ def sign_warm_multiflip_int(spark, sf):
     return _found(int_panel(spark, sf), "multiflip", F.when(F.col("a") < 0, -1).otherwise(1))
 
 
-_CUT = ", ".join(f"sum(CASE WHEN series_ix = {i} THEN value END * 1) AS c{i}" for i in range(1, 11))
-
-
 @query(f"{sql.WEEK}, {sql.Z}, zw AS (SELECT seq, {', '.join(f'max(value) FILTER (WHERE series_ix = {i}) AS x{i}' for i in range(1, 11))} FROM z GROUP BY 1) " + " UNION ALL ".join(f"SELECT {i} AS i, {j} AS j, round(sum(x{i} * x{j}), 4) + 0.0 AS value FROM zw" for i in range(1, 11) for j in range(i, 11)))
 def gram_matrix(spark, sf):
     z = panel.from_long(p1z(spark, sf, "week"))
@@ -320,40 +330,37 @@ def _weekly(spark, sf) -> DataFrame:
     return materialise(panel.from_long(p1z(spark, sf, "week")))
 
 
-MULTI = SignConfig("multiflip")
+MULTI = SignConfig("multiflip", polish=1)  # flips in the order of the twins
 
 
-@query()
+@query(f"{sql.WEEK_FACTORS}{sql.factors(4)}, {sql.all_factors(4)} SELECT CAST(j AS INTEGER) AS j, round(c, 6) AS centroid FROM fs")
 def centroid_values(spark, sf):
     return centroid.decompose(_weekly(spark, sf), 10, 4, MULTI).frame(spark).select("j", F.round("centroid", 6).alias("centroid"))
 
 
-@query()
+@query(f"{sql.WEEK_FACTORS}{sql.factors(1)} SELECT CAST(unnest(range(1, 11)) AS INTEGER) AS series_ix, round(unnest(r), 6) AS value FROM f1")
 def relevance_first(spark, sf):
     d = centroid.decompose(_weekly(spark, sf), 10, 1, MULTI).frame(spark)
     return d.select(F.posexplode("r").alias("at", "value")).select((F.col("at") + 1).alias("series_ix"), F.round("value", 6).alias("value"))
 
 
-@query()
+@query(f"{sql.WEEK_FACTORS}{sql.factors(1)} SELECT seq, round(list_dot_product(x, r), 6) + 0.0 AS loading FROM y0, f1")
 def loading_first(spark, sf):
     p = _weekly(spark, sf)
-    return centroid.loadings(p, centroid.decompose(p, 10, 1, MULTI)).select("seq", F.round(F.col("loading")[0], 6).alias("loading"))
+    return centroid.loadings(p, centroid.decompose(p, 10, 1, MULTI)).select("seq", (F.round(F.col("loading")[0], 6) + F.lit(0.0)).alias("loading"))
 
 
-@query()
+@query(f"{sql.WEEK_FACTORS}{sql.factors(1)} SELECT seq, CAST(unnest(range(1, 11)) AS INTEGER) AS series_ix, round(unnest(x), 6) + 0.0 AS value FROM y1")
 def deflate_first(spark, sf):
     p = _weekly(spark, sf)
     d = centroid.decompose(p, 10, 1, MULTI)
-    return p.select("seq", F.posexplode(linalg.residual(F.col("x"), d.relevance)).alias("at", "value")).select("seq", (F.col("at") + 1).alias("series_ix"), F.round("value", 6).alias("value"))
+    return p.select("seq", F.posexplode(linalg.residual(F.col("x"), d.relevance)).alias("at", "value")).select("seq", (F.col("at") + 1).alias("series_ix"), (F.round("value", 6) + F.lit(0.0)).alias("value"))
 
 
-@query()
+@query(f"{sql.WEEK_FACTORS}{sql.factors(1)} SELECT seq, round(list_dot_product(x, r) * r[3], 6) + 0.0 AS price FROM y0, f1")
 def reconstruct_keep1(spark, sf):
     p = _weekly(spark, sf)
-    return centroid.reconstruct(p, centroid.decompose(p, 10, 1, MULTI), 1).select("seq", F.round(F.col("rebuilt")[2], 6).alias("price"))
-
-
-_CENT = "WITH c AS (SELECT 'all' AS group_id, series_ix AS j, sqrt(sum(value * value)) AS centroid FROM (SELECT unnest(range(1, 11)) AS series_ix, unnest(" + sql._list(sql.M10) + ") AS value FROM p1) GROUP BY 1, 2 ORDER BY centroid DESC)"
+    return centroid.reconstruct(p, centroid.decompose(p, 10, 1, MULTI), 1).select("seq", (F.round(F.col("rebuilt")[2], 6) + F.lit(0.0)).alias("price"))
 
 
 @query(f"{sql.ONE}, c AS (SELECT group_id, row_number() OVER (ORDER BY sqrt(sum(value * value)) DESC) AS j, sqrt(sum(value * value)) AS centroid FROM l GROUP BY group_id, series_ix), p AS (SELECT *, centroid * centroid / sum(centroid * centroid) OVER () AS p FROM c), e AS (SELECT -sum(p * ln(p)) / ln(10) AS evenness FROM p), u AS (SELECT j, sum(p) OVER (ORDER BY j) AS upto FROM p) SELECT round(evenness, 6) AS evenness, CAST(least(greatest(min(j) FILTER (WHERE upto >= evenness - 1e-12), 1), 9) AS INTEGER) AS keep FROM u, e GROUP BY evenness")
@@ -364,30 +371,50 @@ def rank_entropy(spark, sf):
     return rank.entropy(c.select("group_id", "j", "centroid")).select(F.round("evenness", 6).alias("evenness"), "keep")
 
 
+@query(f"{sql.WEEK_FACTORS}{sql.factors(6)}, {sql.all_factors(6)} SELECT CAST(j AS INTEGER) AS j, round(c, 5) AS centroid, CAST(unnest(range(1, 11)) AS INTEGER) AS series_ix, round(unnest(r), 5) + 0.0 AS value FROM fs")
+def decompose_leading(spark, sf):
+    """The six leading columns of ten."""
+    d = centroid.decompose(_weekly(spark, sf), 10, 6, MULTI).frame(spark)
+    return d.select("j", F.round("centroid", 5).alias("centroid"), F.posexplode("r").alias("at", "value")).select("j", "centroid", (F.col("at") + 1).alias("series_ix"), (F.round("value", 5) + F.lit(0.0)).alias("value"))
+
+
 @query()
 def decompose_full(spark, sf):
     d = centroid.decompose(_weekly(spark, sf), 10, None, MULTI).frame(spark)
     return d.select("j", F.round("centroid", 6).alias("centroid"), F.posexplode("r").alias("at", "value")).select("j", "centroid", (F.col("at") + 1).alias("series_ix"), F.round("value", 6).alias("value"))
 
 
-@query()
+@query(f"{sql.WEEK_FACTORS}{sql.factors(3)}, {sql.all_factors(3)} SELECT CAST(j AS INTEGER) AS j, round(c, 6) AS centroid FROM fs")
 def decompose_truncated(spark, sf):
     return centroid.decompose(_weekly(spark, sf), 10, 3, MULTI).frame(spark).select("j", F.round("centroid", 6).alias("centroid"))
 
 
-@query()
-def decompose_incremental(spark, sf):
+def _appended(spark, sf, keep: int = 2, cut: int = 330):
+    """A store with the signs of the first rows; then the whole panel, its decomposition from those signs, and the store."""
     p = _weekly(spark, sf)
-    old, new = p.where("seq <= 330"), p.where("seq > 330").withColumn("seq", F.col("seq") - 330)
-    bits = materialise(centroid.sign_bits(old, centroid.decompose(old, 10, 2, MULTI)))
-    _, d = centroid.decompose_incremental(old, new, bits, 10, 2, MULTI)
-    return d.frame(spark).select("j", F.round("centroid", 6).alias("centroid"))
+    old, new = p.where(F.col("seq") <= cut), p.where(F.col("seq") > cut).withColumn("seq", F.col("seq") - cut)
+    store = state.SignStore(spark, shared_folder(spark))
+    store.write(centroid.sign_bits(old, centroid.decompose(old, 10, keep, MULTI)))
+    return *centroid.decompose_incremental(old, new, store, 10, keep, MULTI), store
 
 
-@query()
+@query(f"{sql.WEEK_FACTORS}{sql.warm_factors(330, 2)}, {sql.all_factors(2)} SELECT CAST(j AS INTEGER) AS j, round(c, 6) AS centroid FROM fs")
+def decompose_incremental(spark, sf):
+    return _appended(spark, sf)[1].frame(spark).select("j", F.round("centroid", 6).alias("centroid"))
+
+
+@query(f"{sql.WEEK_FACTORS}{sql.warm_factors(330, 2)} SELECT ys.seq, CAST(CASE WHEN list_dot_product(ys.x, (SELECT r FROM f1)) < 0 THEN -1 ELSE 1 END AS INTEGER) AS z1, CAST(CASE WHEN list_dot_product(y1.x, (SELECT r FROM f2)) < 0 THEN -1 ELSE 1 END AS INTEGER) AS z2 FROM ys JOIN y1 USING (seq)")
+def sign_store_incremental(spark, sf):
+    """The signs that the store has after rows came and were searched from the cached ones."""
+    store = _appended(spark, sf)[2]
+    return store.read().select("seq", *[state.sign_at(F.col("bits"), j).cast("int").alias(f"z{j + 1}") for j in range(2)])
+
+
+@query(f"{sql.WEEK} SELECT count(*) AS n, CAST(count(*) * 1 AS BIGINT) AS sign_bytes, CAST(count(*) * 80 AS BIGINT) AS data_bytes, 1 / 80.0 AS ratio FROM p1")
 def state_memory(spark, sf):
+    """Bytes that two columns of signs take, against ten series of doubles."""
     p = _weekly(spark, sf)
-    return state.state_bytes(centroid.sign_bits(p, centroid.decompose(p, 10, 2, MULTI)), 10)
+    return state.state_bytes(centroid.sign_bits(p, centroid.decompose(p, 10, 2, MULTI)), p)
 
 
 def _scored(h: DataFrame, method: str = "centroid_recover", **options) -> DataFrame:
@@ -408,6 +435,23 @@ def recover_tip_p1(spark, sf):
     return _scored(_hidden(spark, sf, lambda z: gaps.tip(z, 3, 10)), cfg=FAST)
 
 
+_TWO = RecoverConfig(sign=MULTI, rank=RankConfig("fixed", 1), max_iter=2, eps=0.0)
+
+
+@query(f"{sql.WEEK.replace('WITH', 'WITH RECURSIVE', 1)}, {sql.Z}, {sql.rounds(2, sql.tip(3, 1, 10))} SELECT 'all' AS group_id, seq, CAST(3 AS INTEGER) AS series_ix, round(x[3], 5) + 0.0 AS value FROM g2 WHERE miss[3]")
+def recover_tip_two_rounds(spark, sf):
+    """A tip block on the weekly panel after two rounds with one factor, the second from the signs of the first."""
+    z = p1z(spark, sf, "week")
+    return cells(recover.by_group(gaps.hide(z, gaps.tip(z, 3, 10)).drop("truth"), cfg=_TWO), 5)
+
+
+@query(f"{sql.WEEK.replace('WITH', 'WITH RECURSIVE', 1)}, {sql.Z}, {sql.rounds(2, sql.mcar(None, 10, 8, 7))} SELECT 'all' AS group_id, seq, CAST(i AS INTEGER) AS series_ix, round(x[i], 5) + 0.0 AS value FROM (SELECT seq, x, miss, unnest(range(1, 11)) AS i FROM g2) WHERE miss[i]")
+def recover_mcar_two_rounds(spark, sf):
+    """Random blocks in all series, through passes over all tasks."""
+    z = p1z(spark, sf, "week")
+    return cells(recover.recover(gaps.hide(z, gaps.mcar(z, None, 10, 8, 7)).drop("truth"), replace(_TWO, path="expr")), 5)
+
+
 @query()
 def recover_multi_p1(spark, sf):
     return _scored(_hidden(spark, sf, lambda z: gaps.tip_multi(z, 4, 10)), cfg=FAST)
@@ -525,9 +569,6 @@ def flood_alerts(spark, sf):
     return long.join(panel.scale(long), ["group_id", "series_ix"]).where("value > mean + 2 * std").select("group_id", "seq", F.col("series_ix").cast("int").alias("series_ix"))
 
 
-_OPEN = "date_trunc('hour', max(ts)) FROM events"
-
-
 @query("SELECT date_trunc('hour', ts) AS t, event_type, count(*) AS n, round(avg(value), 6) AS value FROM events WHERE date_trunc('hour', ts) + INTERVAL 1 HOUR <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events) GROUP BY 1, 2")
 def stream_hourly_avg(spark, sf):
     return events.run_to_table(events.hourly(events.events_stream(spark, sf))).select(F.col("t").cast("timestamp_ntz").alias("t"), "event_type", "n", F.round("value", 6).alias("value"))
@@ -561,5 +602,3 @@ def augment_widen(spark, sf):
 
 for _name, _f in workloads.WORKLOADS.items():
     query(name=_name)(_f)
-
-del np

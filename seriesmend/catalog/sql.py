@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import re
+
 from seriesmend.sources.panels import PRIORITIES, SEGMENTS, TYPES
 
 P1 = """
@@ -132,6 +134,26 @@ def single_flip(z0: str = "1") -> str:
 SIGNS_FINAL = " SELECT CAST(seq AS BIGINT) AS seq, CAST({z0} * CASE WHEN list_contains(fl, CAST(seq AS BIGINT)) THEN -1 ELSE 1 END AS INTEGER) AS z FROM fin, i"
 
 
+def anticipatory() -> str:
+    """Steps of the look-ahead search from all ones, two a round: the look-ahead's sums, then its test or one flip."""
+    state = "k, half, fl, sa, sb, ta, tb"
+    return f"""an AS (
+  SELECT 0 AS k, 0 AS half, CAST([] AS BIGINT[]) AS fl, CAST(sum(a) AS HUGEINT) AS sa, CAST(sum(b) AS HUGEINT) AS sb, CAST(0 AS HUGEINT) AS ta, CAST(0 AS HUGEINT) AS tb, 'open' AS how FROM i
+  UNION ALL
+  SELECT k + 1, 1 - half, CASE WHEN flips THEN CASE WHEN list_contains(fl, w.seq) THEN list_filter(fl, lambda q: q <> w.seq) ELSE list_append(fl, w.seq) END ELSE fl END,
+    CASE WHEN flips THEN sa - 2 * w.z * w.a ELSE sa END, CASE WHEN flips THEN sb - 2 * w.z * w.b ELSE sb END, CASE WHEN half = 0 THEN ea ELSE ta END, CASE WHEN half = 0 THEN eb ELSE tb END,
+    CASE WHEN half = 1 AND bad = 0 THEN 'plain' WHEN half = 1 AND bad_ahead = 0 THEN 'ahead' ELSE 'open' END
+  FROM (SELECT *, half = 1 AND bad > 0 AND bad_ahead > 0 AS flips FROM
+    (SELECT {state}, count(*) FILTER (WHERE z * v < 0) AS bad, count(*) FILTER (WHERE za * (a * ta + b * tb - za * q) < 0) AS bad_ahead, CAST(sum(za * a) AS HUGEINT) AS ea, CAST(sum(za * b) AS HUGEINT) AS eb,
+      arg_max(struct_pack(seq := CAST(seq AS BIGINT), z := z, a := a, b := b), CASE WHEN z * v < 0 THEN CAST(abs(v) AS HUGEINT) * 100000 - seq ELSE CAST(-1000000 AS HUGEINT) END) AS w
+    FROM (SELECT *, CASE WHEN v < 0 THEN -1 WHEN v > 0 THEN 1 ELSE z END AS za FROM
+      (SELECT *, a * sa + b * sb - z * q AS v FROM
+        (SELECT {state}, seq, a, b, CAST(a AS HUGEINT) * a + CAST(b AS HUGEINT) * b AS q, CASE WHEN list_contains(fl, CAST(seq AS BIGINT)) THEN -1 ELSE 1 END AS z FROM an, i WHERE how = 'open'))) GROUP BY {state}))),
+  fin AS (SELECT * FROM an WHERE k = (SELECT max(k) FROM an)),
+  fv AS (SELECT seq, z, a * sa + b * sb - z * (CAST(a AS HUGEINT) * a + CAST(b AS HUGEINT) * b) AS v, how FROM (SELECT *, CASE WHEN list_contains(fl, CAST(seq AS BIGINT)) THEN -1 ELSE 1 END AS z FROM fin, i))
+  SELECT CAST(seq AS BIGINT) AS seq, CAST(CASE WHEN how = 'ahead' AND v < 0 THEN -1 WHEN how = 'ahead' AND v > 0 THEN 1 ELSE z END AS INTEGER) AS z FROM fv"""
+
+
 def multiflip(start: str = "1") -> str:
     return f"""mf AS (
   SELECT 0 AS k, CAST(sum({start} * a) AS HUGEINT) AS sa, CAST(sum({start} * b) AS HUGEINT) AS sb, CAST(0 AS HUGEINT) AS pa, CAST(0 AS HUGEINT) AS pb FROM i
@@ -142,3 +164,73 @@ def multiflip(start: str = "1") -> str:
 
 
 WEIGHTS = "v AS (SELECT seq, a, b, z, a * sa + b * sb - z * (CAST(a AS HUGEINT) * a + CAST(b AS HUGEINT) * b) AS v, sa, sb FROM (SELECT seq, a, b, 1 AS z, CAST((SELECT sum(a) FROM i) AS HUGEINT) AS sa, CAST((SELECT sum(b) FROM i) AS HUGEINT) AS sb FROM i))"
+
+
+#: The z-scored weekly panel as y0(seq, x), a list a row.
+WEEK_ROWS = "y0 AS (SELECT CAST(seq AS BIGINT) AS seq, list(value ORDER BY series_ix) AS x FROM z GROUP BY seq)"
+
+
+def _vector(z: str, m: int = 10) -> str:
+    return "[" + ", ".join(f"sum({z} * x[{i}])" for i in range(1, m + 1)) + "]"
+
+
+def factor(j: int, rows: str, start: str = "1", m: int = 10) -> str:
+    """f{j}(s, c, r): sums, centroid value and relevance of the multi-flip search over rows(seq, x), and y{j}, what is
+    left of the rows. Flips go on until the sums stand still, then the worst row alone flips until none disagrees; the
+    largest entry of r is positive."""
+    z = f"CASE WHEN list_dot_product(x, s) < 0 THEN -1 WHEN list_dot_product(x, s) > 0 THEN 1 ELSE {start} END"
+    return f"""m{j} AS (
+  SELECT 0 AS k, {_vector(f'({start})', m)} AS s, CAST(NULL AS DOUBLE[]) AS p FROM {rows}
+  UNION ALL
+  SELECT k + 1, {_vector(f'({z})', m)}, s FROM m{j}, {rows} WHERE k < 200 AND (p IS NULL OR list_distance(s, p) > 1e-9 * sqrt(list_dot_product(s, s))) GROUP BY k, s),
+  e{j} AS (SELECT s FROM m{j} WHERE k = (SELECT max(k) FROM m{j})),
+  z{j} AS (SELECT seq, x, {z} AS z0 FROM {rows}, e{j}),
+  t{j} AS (
+  SELECT 0 AS k, CAST([] AS BIGINT[]) AS fl, s FROM e{j}
+  UNION ALL
+  SELECT k + 1, CASE WHEN list_contains(fl, w.seq) THEN list_filter(fl, lambda q: q <> w.seq) ELSE list_append(fl, w.seq) END, list_transform(range(1, {m + 1}), lambda i: s[i] - 2 * w.z * w.x[i])
+  FROM (SELECT k, fl, s, arg_max(struct_pack(seq := seq, z := z, x := x), abs(v)) AS w
+    FROM (SELECT *, list_dot_product(x, s) - z * list_dot_product(x, x) AS v FROM
+      (SELECT k, fl, s, seq, x, z0 * CASE WHEN list_contains(fl, seq) THEN -1 ELSE 1 END AS z FROM t{j}, z{j}))
+    WHERE z * v < -1e-12 * sqrt(list_dot_product(x, x)) * sqrt(list_dot_product(s, s)) GROUP BY k, fl, s)),
+  l{j} AS (SELECT s, sqrt(list_dot_product(s, s)) AS c, list_transform(s, lambda v: abs(v)) AS a FROM t{j} WHERE k = (SELECT max(k) FROM t{j})),
+  f{j} AS (SELECT s, c, list_transform(s, lambda v: v / c * CASE WHEN s[list_position(a, list_max(a))] < 0 THEN -1 ELSE 1 END) AS r FROM l{j}),
+  y{j} AS (SELECT seq, list_transform(range(1, {m + 1}), lambda i: x[i] - list_dot_product(x, r) * r[i]) AS x FROM {rows}, f{j})"""
+
+
+def factors(keep: int, rows: str = "y0") -> str:
+    return ", ".join(factor(j, rows if j == 1 else f"y{j - 1}") for j in range(1, keep + 1))
+
+
+WEEK_FACTORS = WEEK.replace("WITH", "WITH RECURSIVE", 1) + ", " + Z + ", " + WEEK_ROWS + ", "
+
+
+def all_factors(keep: int) -> str:
+    return "fs AS (" + " UNION ALL ".join(f"SELECT {j} AS j, c, r FROM f{j}" for j in range(1, keep + 1)) + ")"
+
+
+def warm_factors(cut: int, keep: int) -> str:
+    """Factors of all rows, searched from the signs of the rows up to cut: fo{j} of those rows, then f{j}."""
+    old = factors(keep, "yo").replace("m1 ", "mo1 ")
+    for j in range(1, keep + 1):
+        for name in "meztlfy":
+            old = re.sub(rf"\b{name}{j}\b", f"{name}o{j}", old)
+    # signs of old rows as their sums imply them, with the side of the named answer
+    signs = ", ".join(f"CASE WHEN o.seq IS NULL THEN 1 WHEN list_dot_product(o.x{j}, (SELECT r FROM fo{j})) < 0 THEN -1 ELSE 1 END AS w{j}" for j in range(1, keep + 1))
+    before = "bo AS (SELECT yo.seq, yo.x AS x1" + "".join(f", yo{j - 1}.x AS x{j}" for j in range(2, keep + 1)) + " FROM yo" + "".join(f" JOIN yo{j - 1} USING (seq)" for j in range(2, keep + 1)) + ")"
+    new, rows = [], "ys"
+    for j in range(1, keep + 1):
+        step = factor(j, rows, f"w{j}")
+        new.append(step.replace(f"y{j} AS (SELECT seq,", f"y{j} AS (SELECT seq, {', '.join(f'w{i}' for i in range(1, keep + 1))},"))
+        rows = f"y{j}"
+    return f"yo AS (SELECT * FROM y0 WHERE seq <= {cut}), {old}, {before}, ys AS (SELECT y0.seq, y0.x, {signs} FROM y0 LEFT JOIN bo o ON o.seq = y0.seq), " + ", ".join(new)
+
+
+def rounds(count: int, intervals: str, m: int = 10) -> str:
+    """h hides the intervals of z; g0 has first values in the gaps, and each round rebuilds gaps from one factor."""
+    steps = [f"{HIDE.format(src='z')}, {NEAR}, {LINEAR.format(edge='0.0')}, g0 AS (SELECT CAST(seq AS BIGINT) AS seq, list(filled ORDER BY series_ix) AS x, list(value IS NULL ORDER BY series_ix) AS miss FROM r GROUP BY seq)"]
+    for k in range(1, count + 1):
+        start = "1" if k == 1 else f"CASE WHEN list_dot_product(x, (SELECT r FROM f{k - 1})) < 0 THEN -1 ELSE 1 END"
+        steps.append(factor(k, f"g{k - 1}", start).rsplit(f",\n  y{k} AS", 1)[0])
+        steps.append(f"g{k} AS (SELECT seq, list_transform(range(1, {m + 1}), lambda i: CASE WHEN miss[i] THEN list_dot_product(x, r) * r[i] ELSE x[i] END) AS x, miss FROM g{k - 1}, f{k})")
+    return f"{intervals}, " + ", ".join(steps)

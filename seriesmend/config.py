@@ -13,6 +13,7 @@ class SignConfig:
     warm: bool = True
     zero_tol: float = 1e-12
     max_passes: int | None = None
+    polish: int = 64  # rows that a pass after multi-flips may flip, where a pass goes over many tasks
 
     def __post_init__(self):
         if self.strategy not in STRATEGIES:
@@ -42,7 +43,7 @@ class RecoverConfig:
     eps: float = 1e-6
     max_iter: int = 200
     norm: str = "per_cell"  # or per_block
-    path: str = "auto"  # or grouped, expr, arrow
+    path: str = "auto"  # or grouped, expr
     max_group_bytes: int = 256 << 20
 
 

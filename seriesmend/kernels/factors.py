@@ -57,6 +57,11 @@ def energy_keep(centroids: np.ndarray, fraction: float) -> int:
     return int(np.clip(np.searchsorted(p, fraction - 1e-12) + 1, 1, len(centroids)))
 
 
+def columns_for(cfg: RankConfig) -> int | None:
+    """How many columns the rule has to see; None for all."""
+    return cfg.keep if cfg.rule == "fixed" else None
+
+
 def choose_keep(centroids: np.ndarray, cfg: RankConfig) -> int:
     keep = cfg.keep if cfg.rule == "fixed" else energy_keep(centroids, cfg.fraction) if cfg.rule == "energy" else entropy_keep(centroids)
     if cfg.max_keep_fraction:

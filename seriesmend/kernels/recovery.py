@@ -7,7 +7,7 @@ from dataclasses import dataclass
 import numpy as np
 
 from seriesmend.config import FillConfig, RecoverConfig
-from seriesmend.kernels.factors import choose_keep, decompose, svd_factors
+from seriesmend.kernels.factors import choose_keep, columns_for, decompose, svd_factors
 
 
 @dataclass
@@ -67,7 +67,7 @@ def recover(x: np.ndarray, miss: np.ndarray, cfg: RecoverConfig | None = None, c
             signs = cache
         else:
             full = keep is None or cfg.rank.refresh == "each"
-            found = decompose(now, None if full else keep, cfg.sign, cache)
+            found = decompose(now, columns_for(cfg.rank) if full else keep, cfg.sign, cache)
             vectors, sizes, signs = found.relevance, found.centroids, found.signs
             passes += found.passes
         if keep is None or cfg.rank.refresh == "each":

@@ -71,6 +71,17 @@ def hide(long: DataFrame, intervals: DataFrame, width: int = 64) -> DataFrame:
     return marked.select("a.group_id", "a.seq", "a.series_ix", F.col("a.value").alias("truth"), F.when(F.col("hidden").isNull(), F.col("a.value")).alias("value"))
 
 
+def hide_panel(panel: DataFrame, intervals: DataFrame, width: int = 64) -> DataFrame:
+    """As hide, over a panel of arrays: x with nulls inside the intervals, truth as x was. A slot's intervals come to
+    its rows as one list, so the join has a row for each time point."""
+    slots = intervals.withColumn("slot", F.explode(F.sequence(F.floor(F.col("start_seq") / width), F.floor(F.col("end_seq") / width))))
+    slots = slots.groupBy("group_id", "slot").agg(F.collect_list(F.struct("series_ix", "start_seq", "end_seq")).alias("hidden"))
+    met = panel.withColumn("slot", F.floor(F.col("seq") / width)).join(slots, ["group_id", "slot"], "left")
+    gone = lambda i: F.exists("hidden", lambda h: (h["series_ix"] == i + 1) & F.col("seq").between(h["start_seq"], h["end_seq"]))
+    x = F.when(F.col("hidden").isNull(), F.col("x")).otherwise(F.transform("x", lambda v, i: F.when(~gone(i), v)))
+    return met.select("group_id", "seq", x.alias("x"), F.col("x").alias("truth"))
+
+
 def detect(long: DataFrame) -> DataFrame:
     return long.where(F.col("value").isNull() | F.isnan("value")).select("group_id", "seq", "series_ix")
 

@@ -38,9 +38,9 @@ def unpivot(panel: DataFrame) -> DataFrame:
 
 def from_long(long: DataFrame) -> DataFrame:
     """Back to arrays; series without a row at a time point are missing there."""
-    m = F.max("series_ix").over(Window.partitionBy("group_id"))
-    cells = long.withColumn("m", m).groupBy("group_id", "seq").agg(F.map_from_entries(F.collect_list(F.struct("series_ix", "value"))).alias("v"), F.first("m").alias("m"))
-    return cells.select("group_id", "seq", F.transform(F.sequence(F.lit(1), "m"), lambda j: F.element_at("v", j)).alias("x"))
+    widths = long.groupBy("group_id").agg(F.max("series_ix").alias("m"))  # a row a group
+    cells = long.groupBy("group_id", "seq").agg(F.map_from_entries(F.collect_list(F.struct("series_ix", "value"))).alias("v"))
+    return cells.join(widths, "group_id").select("group_id", "seq", F.transform(F.sequence(F.lit(1), "m"), lambda j: F.element_at("v", j)).alias("x"))
 
 
 def densify(cells: DataFrame, calendar: DataFrame, names: DataFrame) -> DataFrame:

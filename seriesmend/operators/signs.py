@@ -14,6 +14,7 @@ from pyspark.sql import Column, DataFrame, functions as F
 
 from seriesmend.config import SignConfig
 from seriesmend.functions.linalg import norm2, residual, unrolled_dot, vector_sum
+from seriesmend.operators.state import sign_at
 
 
 @dataclass
@@ -88,7 +89,7 @@ def _summary(rows: DataFrame, z: Column, total, m: int):
     ).first()
 
 
-def _polish(rows: DataFrame, start: Column, state: SearchState, limit: int, most: int = 64) -> None:
+def _polish(rows: DataFrame, start: Column, state: SearchState, limit: int, most: int) -> None:
     """Single flips until none disagrees. A pass brings the `most` worst rows, which are flipped one by one as
     long as they disagree with the sums as these change; each flip raises the objective."""
     while state.passes < limit:
@@ -114,7 +115,7 @@ def search(panel: DataFrame, m: int, cfg: SignConfig | None = None, basis=(), st
     rows = panel.withColumn("__y", residual(F.col("x"), basis))
     sums = lambda z: np.array(rows.agg(vector_sum(y, m, z).alias("s")).first()["s"], float)
     state = SearchState(sums(start), passes=1)
-    limit = cfg.max_passes or 10_000
+    limit = cfg.max_passes or (1 << 62)  # each flip raises the objective, so the search ends by itself
     if cfg.strategy == "multiflip":
         while state.passes < limit:
             new = sums(anticipate(unrolled_dot(y, state.total), signs_expr(y, start, state)))
@@ -123,7 +124,7 @@ def search(panel: DataFrame, m: int, cfg: SignConfig | None = None, basis=(), st
             state.multi, state.total = state.total, new  # signs depend on the last sums alone, but for exact zeros
             if same:
                 break
-        _polish(rows, start, state, limit)
+        _polish(rows, start, state, limit, cfg.polish)
         return state
     while state.passes < limit:
         z = signs_expr(y, start, state)
@@ -152,11 +153,27 @@ def final_signs(panel: DataFrame, state: SearchState, basis=(), start: Column |
     return rows.withColumn("z", signs_expr(F.col("__y"), start, state).cast("int")).drop("__y")
 
 
+def implied(basis, total) -> Column:
+    """The stable signs that belong to these sums, of a row with x. Where no row disagrees, z (x S) is at least the
+    row's own square, so z is the sign of x S: a decomposition keeps its signs in m numbers a column."""
+    return anticipate(unrolled_dot(residual(F.col("x"), basis), total), F.lit(1))
+
+
+def disagreeing(panel: DataFrame, m: int, z: str = "z") -> int:
+    """How many rows disagree with their weights."""
+    rows, bad = _weighed(panel.withColumn("__y", F.col("x")), F.col(z), centroid_sum(panel, m, z))
+    return rows.agg(F.count_if(bad).alias("n")).first()["n"]
+
+
+def is_stable(panel: DataFrame, m: int, z: str = "z") -> bool:
+    """Whether the signs are the best that single flips reach."""
+    return disagreeing(panel, m, z) == 0
+
+
 def warm_start(panel: DataFrame, cached: DataFrame, column: int = 0) -> DataFrame:
-    """panel with `start`: the cached sign of the row in bit `column` (set: +1), or +1 for a new row."""
+    """panel with `start`: the cached sign of the row in this column, or +1 for a new row."""
     bits = cached.select("group_id", "seq", "bits")
-    sign = F.when(F.getbit("bits", F.lit(column)) == 1, 1).otherwise(-1)
-    return panel.join(bits, ["group_id", "seq"], "left").withColumn("start", F.when(F.col("bits").isNull(), 1).otherwise(sign)).drop("bits")
+    return panel.join(bits, ["group_id", "seq"], "left").withColumn("start", sign_at(F.col("bits"), column)).drop("bits")
 
 
 def apply_signature(panel: DataFrame, z: str = "z") -> DataFrame:

@@ -16,7 +16,7 @@ from seriesmend.plans import planner
 from seriesmend.session import shared_folder
 
 SF = "/root/testdata/sf0.001"
-NAMES = ("panel_lineitem_measures", "panel_lineitem_lagged", "panel_events_type_grid", "panel_user_groups", "gap_mcar", "gap_blocks_islands", "fill_linear", "fill_locf", "metric_spearman", "metric_rollup", "weights_after_flip_int", "lookahead_check_int", "sign_single_flip_tiny5", "sign_warm_tiny7", "sign_multiflip_int", "asof_last_observed", "setop_observed_unchanged", "stream_hourly_avg", "stream_sessions")
+NAMES = ("centroid_sum_int", "objective_int", "relevance_first", "deflate_first", "recover_tip_two_rounds", "sign_store_incremental", "state_memory", "panel_lineitem_measures", "panel_lineitem_lagged", "panel_events_type_grid", "panel_user_groups", "gap_mcar", "gap_blocks_islands", "fill_linear", "fill_locf", "metric_spearman", "metric_rollup", "weights_after_flip_int", "lookahead_check_int", "sign_single_flip_tiny5", "sign_warm_tiny7", "sign_multiflip_int", "asof_last_observed", "setop_observed_unchanged", "stream_hourly_avg", "stream_sessions")
 
 
 @pytest.fixture(scope="module")
@@ -70,6 +70,92 @@ def test_incremental_and_store(spark):
     assert centroid.gram_after(centroid.gram(old, 3), new) == pytest.approx(x.T @ x)
 
 
+@pytest.mark.parametrize("strategy", ["single_flip", "anticipatory", "multiflip"])
+def test_written_signs_give_the_centroids(spark, strategy):
+    """Cold and warm: the signs that the store gets are those whose sums the searches found."""
+    x = np.random.default_rng(8).standard_normal((20, 3)) + np.outer(np.sin(np.arange(20) / 3), [3, 2, -2])
+    cfg = SignConfig(strategy)
+    old, new = matrix(spark, x[:17]).cache(), matrix(spark, x[17:])
+    cold = centroid.decompose(old, 3, 2, cfg)
+    store = SignStore(spark, shared_folder(spark))
+    store.write(centroid.sign_bits(old, cold))
+    _, warm = centroid.decompose_incremental(old, new, store, 3, 2, cfg)
+    for version, found, rows in ((1, cold, x[:17]), (2, warm, x)):
+        bits = [int.from_bytes(r["bits"], "little") for r in store.read(version).orderBy("seq").collect()]
+        y = rows.copy()
+        for j in range(2):
+            z = np.array([1 if b >> j & 1 else -1 for b in bits])
+            assert np.linalg.norm(z @ y) == pytest.approx(found.centroids[j]) and z @ y / found.centroids[j] == pytest.approx(found.relevance[j])
+            y = y - np.outer(y @ found.relevance[j], found.relevance[j])
+    assert cold.stable and warm.stable
+    again = [np.array([r["z"] for r in old.select("seq", c.alias("z")).orderBy("seq").collect()]) for c in cold.implied_starts()]
+    bits = [int.from_bytes(r["bits"], "little") for r in store.read(1).orderBy("seq").collect()]
+    for j, z in enumerate(again):
+        assert z.tolist() == [1 if b >> j & 1 else -1 for b in bits]
+
+
+def test_signs_of_many_columns(spark):
+    """A cache of more columns than a long has bits."""
+    from pyspark.sql import functions as F
+
+    from seriesmend.operators.state import pack_bits, sign_at
+
+    wide = spark.range(5).select((F.col("id") + 1).alias("seq"), pack_bits([F.pmod(F.col("id") * 7 + j, F.lit(3)) > 0 for j in range(100)]).alias("bits"))
+    row = wide.where("seq = 3").select(F.octet_length("bits").alias("n"), *[sign_at(F.col("bits"), j).alias(f"z{j}") for j in range(101)]).first()
+    assert row["n"] == 13 and [row[f"z{j}"] for j in range(100)] == [1 if (14 + j) % 3 else -1 for j in range(100)] and row["z100"] == 1
+
+
+def test_stable_and_warm_start(spark):
+    from pyspark.sql import functions as F
+
+    p = spark.createDataFrame([("g", i, [float(a), float(b)], z) for i, (a, b, z) in enumerate([(5, 1, -1), (-10, 5, 1), (-9, 4, 1), (4, 6, -1), (2, -4, -1)], 1)], "group_id string, seq long, x array<double>, z int")
+    assert signs.is_stable(p, 2) and not signs.is_stable(p.withColumn("z", F.lit(1)), 2)
+    found = centroid.decompose(p, 2, 1)
+    start = signs.warm_start(p, centroid.sign_bits(p, found))
+    assert signs.is_stable(start.withColumn("z", F.col("start")), 2)
+    assert signs.centroid_sum(signs.apply_signature(p), 2) == pytest.approx(signs.centroid_sum(p, 2, "z"))
+
+
+def test_stacked_groups_follow_their_own_path():
+    from seriesmend.config import RankConfig, RecoverConfig
+    from seriesmend.kernels import stacked
+    from seriesmend.kernels.recovery import recover as alone
+
+    rng = np.random.default_rng(3)
+    x = rng.standard_normal((40, 30, 5)) + np.sin(np.arange(30) / 4)[None, :, None] * rng.standard_normal((40, 1, 5)) * 2
+    x[5], x[6, :, 2] = 0, 0
+    miss = rng.random(x.shape) < rng.random((40, 1, 1)) * 0.5
+    miss[7], miss[8] = False, True
+    x = np.where(miss, 0, x)
+    for cfg in (RecoverConfig(sign=SignConfig("multiflip"), max_iter=40), RecoverConfig(sign=SignConfig("multiflip", warm=False), rank=RankConfig(refresh="first"), max_iter=40, norm="per_block")):
+        found = stacked.recover(x, miss, cfg)
+        for g in range(40):
+            r = alone(x[g], miss[g], cfg)
+            assert (r.status, r.iterations, r.keep) == (found.status[g], found.iterations[g], found.keep[g])
+            assert np.allclose(r.values, found.values[g], atol=1e-8)
+
+
+def test_routes_give_the_same_cells(spark):
+    """A group past the bound goes through passes over all tasks, others in a task; panels of arrays give the same cells."""
+    from pyspark.sql import functions as F
+
+    from seriesmend.config import RankConfig, RecoverConfig
+
+    rng = np.random.default_rng(6)
+    rows = []
+    for g, n in (("large", 60), ("small", 12), ("other", 12)):
+        base = np.outer(np.sin(np.arange(n) / 3), [1.0, -1.2, 0.8]) + 0.05 * rng.standard_normal((n, 3))
+        rows += [(g, i + 1, j + 1, None if j == 1 and i >= n - 4 else float(base[i, j])) for i in range(n) for j in range(3)]
+    long = spark.createDataFrame(rows, "group_id string, seq long, series_ix int, value double").cache()
+    cfg = RecoverConfig(sign=SignConfig("multiflip", polish=1), rank=RankConfig("fixed", 1), max_iter=4, max_group_bytes=1000)
+    cells_of = lambda df: {(r["group_id"], r["seq"], r["series_ix"]): r["value"] for r in df.collect()}
+    one, routed = cells_of(recover.by_group(long, cfg=cfg)), cells_of(recover.recover(long, cfg))
+    assert planner.choose(long, cfg).path == "expr" and set(one) == set(routed) and len(one) == 12
+    assert all(routed[k] == pytest.approx(v, abs=1e-6) for k, v in one.items())
+    arrays = recover.by_panel(panel.from_long(long), cfg=cfg).select("group_id", "seq", F.lit(2).alias("series_ix"), F.col("x")[1].alias("value"))
+    assert {k: pytest.approx(v, abs=1e-9) for k, v in cells_of(arrays).items()} == one
+
+
 def test_group_edge_cases(spark):
     """All missing, none missing, one row, NaN and null."""
     rows = [("all", i, j, None) for i in range(1, 4) for j in (1, 2)] + [("none", i, j, float(i)) for i in range(1, 4) for j in (1, 2)] + [("one", 1, 1, None), ("one", 1, 2, 5.0), ("nan", 1, 1, float("nan")), ("nan", 2, 1, 1.0)]
@@ -77,6 +163,11 @@ def test_group_edge_cases(spark):
     out = {(r["group_id"], r["seq"], r["series_ix"]): r["value"] for r in recover.by_group(long).collect()}
     assert set(k[0] for k in out) == {"all", "one", "nan"} and all(np.isfinite(v) for v in out.values())
     assert recover.by_group(long.limit(0)).count() == 0
+    from seriesmend.config import RecoverConfig
+
+    multi = RecoverConfig(sign=SignConfig("multiflip"))
+    assert {(r["group_id"], r["seq"], r["series_ix"]): r["value"] for r in recover.by_group(long, cfg=multi).collect()} == pytest.approx(out)
+    assert recover.by_group(long.limit(0), cfg=multi).count() == 0
     assert planner.choose(long).path == "grouped"
 
 
