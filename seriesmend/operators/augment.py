@@ -11,7 +11,7 @@ def _unit(*c):
 
 def widen(long: DataFrame, m_target: int, seed: int = 1, noise: float = 0.2, smooth: float = 0.5, block: int = 10) -> DataFrame:
     """long with series up to m_target: each new one the weighted mean of three old ones after a lag each, plus
-    normal noise (Box and Muller over hashes), smoothed over three ticks, its blocks of ten swapped in pairs."""
+    normal noise (Box and Muller over hashes), smoothed over three ticks, its blocks of ten in another order."""
     m = F.max("series_ix").over(Window.partitionBy("group_id"))
     rows = long.withColumn("m", m)
     new = F.explode(F.sequence(F.col("m") + 1, F.greatest(F.lit(m_target), F.col("m") + 1))).alias("to")
@@ -26,8 +26,9 @@ def widen(long: DataFrame, m_target: int, seed: int = 1, noise: float = 0.2, smo
     noisy = base.withColumn("v", F.col("v") + noise * normal)
     shifted = noisy.select("group_id", "to", F.explode(F.array(*[F.struct((F.col("seq") + d).alias("seq"), (F.lit(smooth * (1 - smooth) ** d) * F.col("v")).alias("part"), F.lit(smooth * (1 - smooth) ** d).alias("w")) for d in range(3)])).alias("p"))
     soft = shifted.groupBy("group_id", "to", F.col("p.seq").alias("seq")).agg((F.sum("p.part") / F.sum("p.w")).alias("value")).join(noisy.select("group_id", "to", "seq"), ["group_id", "to", "seq"])
-    at = F.floor((F.col("seq") - 1) / block)
-    swapped = F.when(at % 2 == 0, F.col("seq") + block).otherwise(F.col("seq") - block)
     last = soft.groupBy("group_id").agg(F.max("seq").alias("n"))
-    soft = soft.join(last, "group_id").withColumn("seq", F.when((at % 2 == 0) & (F.floor((F.col("seq") - 1) / block) * block + 2 * block > F.col("n")), F.col("seq")).otherwise(swapped))
+    at, whole = F.floor((F.col("seq") - 1) / block), F.greatest(F.floor(F.col("n") / block), F.lit(1))
+    # blocks trade places by a multiplier that is prime to any smaller number of blocks; a last block that is cut off stays
+    there = F.pmod(at * F.lit(1_000_003) + F.col("to") * 7 + 3, whole) * block + F.pmod(F.col("seq") - 1, F.lit(block)) + 1
+    soft = soft.join(last, "group_id").withColumn("seq", F.when(at < whole, there).otherwise(F.col("seq")).cast("long"))
     return long.select("group_id", "seq", "series_ix", "value").unionByName(soft.select("group_id", "seq", F.col("to").cast("int").alias("series_ix"), "value"))
