@@ -122,9 +122,11 @@ def link_classes(rows: DataFrame, threshold: int) -> DataFrame:
     placed = materialise(blocks.select("doc_id", "n", "key", "left").join(members.select("doc_id", "q"), "doc_id"))
     groups = placed.groupBy("key", "q").agg(F.min("n").alias("low"), F.max("n").alias("high"), F.max("left").alias("most"), F.count("*").alias("rows"))
     several = groups.groupBy("key").agg(F.count("*").alias("groups"), F.sum("rows").alias("rows")).where("groups > 1")
-    hosts = groups.join(several.select("key"), "key").select("key", F.col("q").alias("host"), "low", "high", "most")
+    salts = several.withColumn("salts", F.floor(F.col("rows") / max(1000, entered // 50_000)) + 1)  # a hot block is dealt over tasks
+    hosts = groups.drop("rows").join(salts.select("key", "salts"), "key").select("key", F.col("q").alias("host"), "low", "high", "most", F.explode(F.sequence(F.lit(1).cast("long"), "salts")).alias("salt"))
+    asking = join_facts(placed, salts, "key", "rows", entered).withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.col("salts")) + 1)
     possible = (F.col("q") != F.col("host")) & (F.lit(100) * F.col("high") >= F.lit(threshold) * F.col("n")) & (F.lit(100) * F.col("n") >= F.lit(threshold) * F.col("low")) & (F.lit(unit) * F.least("left", "most") >= _least_overlap(threshold, F.col("n"), F.col("low")))
-    guests = placed.join(hosts, "key").where(possible).select("doc_id", F.col("host").alias("q")).distinct()
+    guests = asking.join(hosts, ["key", "salt"]).where(possible).select("doc_id", F.col("host").alias("q")).distinct()
     radius = members.groupBy("q").agg(F.max(1 - _likeness()).alias("radius"))
     guests = _against(sets, guests).join(radius, "q").where(1 - _likeness() <= F.col("radius") + (1 - threshold / 100) + 1e-9).drop("radius")
     here = ["doc_id", "q", "n", "h", "r", "a", "moved", "member"]
