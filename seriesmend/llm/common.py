@@ -28,6 +28,11 @@ def trim() -> None:
         pass  # another C library
 
 
+def release(shared) -> None:
+    """Drops a worker's copy of a broadcast value, which it would keep for other operators' tasks; it is read again on need."""
+    shared.__dict__.pop("_value", None)
+
+
 def width(spark: SparkSession) -> int:
     return int(spark.conf.get("spark.sql.shuffle.partitions"))
 

@@ -12,7 +12,6 @@ without label, id or text is never learned from, and extra columns are ignored.
 
 from __future__ import annotations
 
-import uuid
 from collections import Counter
 from dataclasses import dataclass
 from functools import cached_property
@@ -23,7 +22,7 @@ import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
-from seriesmend.llm.common import id_and_text, materialise, slices, table, trim
+from seriesmend.llm.common import id_and_text, materialise, release, slices, table, trim
 
 words_of = regex.compile(r"\p{L}+").findall
 LONGEST = 5
@@ -193,28 +192,18 @@ def fit(labelled: DataFrame, id_col: str = "doc_id", text_col: str = "text", lan
     return model_from(words.toArrow(), grams.toArrow())
 
 
-_predictors: dict[str, Predictor] = {}
-
-
-def predictor(key: str, shared) -> Predictor:
-    """One for each worker process and model."""
-    if key not in _predictors:
-        _predictors.clear()
-        _predictors[key] = Predictor(shared.value)
-    return _predictors[key]
-
-
 def predict(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, lang_pred, score for each row."""
-    shared, key = docs.sparkSession.sparkContext.broadcast(model), uuid.uuid4().hex  # bounded by fit's sample
+    shared = docs.sparkSession.sparkContext.broadcast(model)  # bounded by fit's sample
 
     def run(batches):
-        name = predictor(key, shared)
+        name = Predictor(shared.value)
         for batch in batches:
             for part in slices(batch, "text", 1 << 20):
                 names, scores = name(part["text"].fill_null("").to_pylist())
                 yield pa.RecordBatch.from_arrays([part["doc_id"], pa.array(names, pa.string()), pa.array(scores)], ["doc_id", "lang_pred", "score"])
-        name.clear()
+        del name
+        release(shared)
         trim()
 
     return id_and_text(docs, id_col, text_col).mapInArrow(run, "doc_id long, lang_pred string, score double")
@@ -223,7 +212,7 @@ def predict(docs: DataFrame, model: LanguageModel, id_col: str = "doc_id", text_
 def agreeing(docs: DataFrame, model: LanguageModel, text_col: str = "text", lang_col: str = "lang", least_score: float = 0.999, least_words: int = 30) -> DataFrame:
     """The rows of docs, all columns as they are, but for those without a letter and those whose label is another
     learned language than the one found with least_score or more in least_words words or more."""
-    shared, key = docs.sparkSession.sparkContext.broadcast(model), uuid.uuid4().hex  # bounded by fit's sample
+    shared = docs.sparkSession.sparkContext.broadcast(model)  # bounded by fit's sample
 
     def stays(text: str, label: str | None, found: str, score: float) -> bool:
         if found == UNKNOWN:  # no letter, or nothing was learned
@@ -233,13 +222,14 @@ def agreeing(docs: DataFrame, model: LanguageModel, text_col: str = "text", lang
     model_languages = frozenset(model.languages)
 
     def run(batches):
-        name = predictor(key, shared)
+        name = Predictor(shared.value)
         for batch in batches:
             for part in slices(batch, text_col, 1 << 20):
                 texts = part[text_col].fill_null("").to_pylist()
                 names, scores = name(texts)
                 yield part.filter(pa.array(map(stays, texts, part[lang_col].to_pylist(), names, scores), pa.bool_()))
-        name.clear()
+        del name
+        release(shared)
         trim()
 
     return docs.mapInArrow(run, docs.schema)

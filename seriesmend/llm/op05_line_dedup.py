@@ -25,7 +25,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession, functions as F, types as T
 
-from seriesmend.llm.common import NULL_ID, byte_texts, id_and_text, ids_of, join_facts, materialise, slices, table, trim, unused, width
+from seriesmend.llm.common import NULL_ID, byte_texts, id_and_text, ids_of, join_facts, materialise, release, slices, table, trim, unused, width
 
 SPACE = b"\x20\x09\x0a\x0b\x0c\x0d"
 SLOTS, FINGER = 4, np.uint16
@@ -166,6 +166,9 @@ def _passing_all(rows: DataFrame, filters: DataFrame, bits: int) -> DataFrame:
                 if (f := made.get(int(shard[own[0]]))) is not None:
                     hit[own] = f.holds(high[own], low[own])
             yield batch.filter(pa.array(hit))
+        made.clear()
+        release(shared)
+        trim()
 
     return rows.mapInArrow(run, "key binary, doc_id long")
 
