@@ -26,7 +26,7 @@ def decompose(x: np.ndarray, keep: int | None = None, cfg: SignConfig | None = N
     n, m = x.shape
     keep = m if keep is None else min(keep, m)
     relevance, centroids, signs = np.zeros((m, keep)), np.zeros(keep), np.ones((n, keep), np.int64)
-    y, passes, flips = x.astype(float), 0, 0
+    y, passes, flips = x.astype(float), 0, 0  # a copy
     for j in range(keep):
         start = None
         if cfg.warm and cache is not None and j < cache.shape[1]:
@@ -38,7 +38,7 @@ def decompose(x: np.ndarray, keep: int | None = None, cfg: SignConfig | None = N
         r = found.total / size
         flip = -1 if r[np.argmax(np.abs(r))] < 0 else 1  # signs and their opposites are one answer; this one is named
         relevance[:, j], centroids[j], signs[:, j] = flip * r, size, flip * found.signs
-        y = y - np.outer(y @ relevance[:, j], relevance[:, j])
+        y -= np.outer(y @ relevance[:, j], relevance[:, j])
     return Factors(x @ relevance, relevance, centroids, signs, passes, flips)
 
 

@@ -58,7 +58,7 @@ def recover(x: np.ndarray, miss: np.ndarray, cfg: RecoverConfig | None = None, c
     if not miss.any():
         return Recovered(now, 0, x.shape[1], 0.0, "no_gap", blackout, cache, 0)
     rows = np.flatnonzero(miss.any(axis=1))
-    cells = miss[rows]
+    cells, part = miss[rows], now[rows]
     parts = cells.sum() if cfg.norm == "per_cell" else blocks_of(miss)
     keep, passes, grew, change, status, it = None, 0, 0, np.inf, "max_iter", 0
     for it in range(1, cfg.max_iter + 1):
@@ -73,10 +73,11 @@ def recover(x: np.ndarray, miss: np.ndarray, cfg: RecoverConfig | None = None, c
         if keep is None or cfg.rank.refresh == "each":
             keep = choose_keep(sizes, cfg.rank)
         basis = vectors[:, :keep]
-        new = now[rows] @ basis @ basis.T
+        new = (part @ basis @ basis.T)[cells]
         before = change
-        change = float(np.sqrt(((new - now[rows])[cells] ** 2).sum() / max(parts, 1)))
-        now[rows] = np.where(cells, new, now[rows])
+        change = float(np.sqrt(((new - part[cells]) ** 2).sum() / max(parts, 1)))
+        part[cells] = new
+        now[rows] = part
         cache = signs if cfg.sign.warm else None
         if change < cfg.eps:
             status = "converged"

@@ -16,6 +16,7 @@ class Found:
     total: np.ndarray  # the signed column sums
     passes: int  # weight vectors computed or updated
     flips: int
+    stable: bool = True  # False where max_passes ended the search
 
 
 def weights(x: np.ndarray, z: np.ndarray, total: np.ndarray | None = None) -> np.ndarray:
@@ -44,22 +45,25 @@ def search(x: np.ndarray, start: np.ndarray | None = None, cfg: SignConfig | Non
     cfg = cfg or SignConfig()
     z = np.ones(len(x), np.int64) if start is None else start.astype(np.int64).copy()
     norms = np.sqrt(np.einsum("ij,ij->i", x, x))
-    limit = cfg.max_passes or 20 * len(x) + 100
+    limit = cfg.max_passes or 1 << 62  # each flip raises the objective, so the search ends by itself
     passes = flips = 0
+    z = z.astype(float)  # products of floats alone
+    total = z @ x
     if cfg.strategy == "multiflip":
-        total = z @ x
+        largest = norms.max(initial=0)
         while passes < limit:
             passes += 1
-            u = x @ total
-            new = anticipate(u, z, cfg.zero_tol * np.linalg.norm(total) * norms.max(initial=0))
-            if (new == z).all():
+            out = np.flatnonzero(z * (x @ total) < -cfg.zero_tol * np.linalg.norm(total) * largest)
+            if not len(out):
                 break
-            flips += int((new != z).sum())
-            z, total = new, new @ x
-    v = weights(x, z)
+            flips += len(out)
+            total = total - 2 * (z[out] @ x[out])
+            z[out] = -z[out]
+        total = z @ x
+    v = weights(x, z, total)
     passes += 1
     while passes < limit:
-        tol = cfg.zero_tol * norms * np.linalg.norm(z @ x)
+        tol = cfg.zero_tol * norms * np.linalg.norm(total)
         bad = disagreeing(v, z, tol)
         if not len(bad):
             break
@@ -72,10 +76,11 @@ def search(x: np.ndarray, start: np.ndarray | None = None, cfg: SignConfig | Non
                 break
         p = bad[np.argmax(np.abs(v[bad]))]
         v = weights_after_flips(x, v, z, np.array([p]))
+        total = total - 2 * z[p] * x[p]
         z[p] = -z[p]
         flips += 1
         passes += 1
-    return Found(z, z @ x, passes, flips)
+    return Found(z.astype(np.int64), z @ x, passes, flips, not len(disagreeing(v, z, cfg.zero_tol * norms * np.linalg.norm(total))) if passes >= limit else True)
 
 
 def best_signs(x: np.ndarray) -> np.ndarray:
