@@ -1,12 +1,12 @@
 """Prefix-free parsing of bytes, and the order of suffixes it gives.
 
-A rolling hash over `gram` bytes makes triggers: a position is one when its hash is the leftmost least in
+A rolling hash over GRAM bytes (or `length`, if that is less) makes triggers: a position is one when its hash is the leftmost least in
 some window of `length` bytes. Each window start belongs to the trigger that is least in its window, and
 the starts of one trigger, with the bytes of their windows, are a phrase. Neighbouring phrases share
 length - 1 bytes, so no phrase is a proper prefix of what another stands for, and equal windows stand
 under equal triggers wherever they occur. The distinct phrases are the dictionary; a text is its parse, the
 run of its phrases. Suffixes of the corpus come in the order of the suffixes of dictionary phrases, and
-where those agree, of the parse.
+where those agree, of the parse (corpus_order).
 """
 
 from __future__ import annotations
@@ -33,13 +33,16 @@ def phrases(data: np.ndarray, offsets: np.ndarray, length: int = 50, segment: in
     phrase cut by a segment's end is two phrases of one trigger."""
     out = []
     n, k = len(data), len(offsets) - 1
-    reach = length - GRAM + 1  # places of a window where a gram can start
+    gram = min(GRAM, length)
+    reach = length - gram + 1  # places of a window where a gram can start
     for at in range(0, max(n - length + 1, 0), segment):
         stop = min(at + segment, n - length + 1)  # window starts at .. stop
         part = np.ascontiguousarray(data[at : stop + length - 1])
-        words = _load(part)
+        words, places = _load(part if gram >= 8 else np.concatenate([part, np.zeros(8, np.uint8)])), len(part) - gram + 1
+        if gram < 8:
+            words = words & np.uint64((1 << 8 * gram) - 1)
         with np.errstate(over="ignore"):
-            h = mix(words[: len(part) - GRAM + 1] * np.uint64(0x9E3779B97F4A7C15) + mix(words[8 : len(part) - GRAM + 9]))
+            h = mix(words[:places] * np.uint64(0x9E3779B97F4A7C15) + mix(words[max(gram - 8, 0) : max(gram - 8, 0) + places]))
         low = (h >> np.uint64(64 - HASH_BITS) << np.uint64(PLACE_BITS)) | np.arange(len(h), dtype=np.uint64)
         span = 1
         while span * 2 <= reach:
@@ -102,25 +105,46 @@ def dictionary(blob: np.ndarray, starts: np.ndarray, lengths: np.ndarray) -> tup
     return number, first
 
 
+def parse_ranks(parse: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """Rank of each suffix of the parse (phrase numbers, texts end to end; ends: where the text of each place ends),
+    a suffix ending with its text: the suffix array of the parse, by doubling."""
+    rank, at, step = parse.astype(np.int64), np.arange(len(parse)), 1
+    while len(at) and step < len(at):
+        after = np.where(at + step < ends, rank[np.minimum(at + step, len(at) - 1)] + 1, 0)
+        order = np.lexsort((after, rank))
+        new = np.append(True, (np.diff(rank[order]) != 0) | (np.diff(after[order]) != 0))
+        rank = rank.copy()
+        rank[order], step = np.cumsum(new) - 1, step * 2
+    return rank
+
+
 def corpus_order(texts: list[bytes], length: int = 50) -> list[tuple[int, int]]:
     """(text, place) of all suffixes in order, each ending with its text; of equal ones the earlier text first.
 
-    Ranks of the first `length` bytes come from the dictionary (the distinct pieces of that length or up to
-    a text's end); suffixes that agree there are told apart by doubling over the ranks of what follows."""
-    data = b"".join(texts)
-    sizes = np.array([len(x) for x in texts], np.int64)
-    ends = np.repeat(np.cumsum(sizes), sizes)
-    owner = np.repeat(np.arange(len(texts)), sizes)
-    place = np.arange(len(data))
-    pieces = [data[a:b] for a, b in zip(place.tolist(), np.minimum(place + length, ends).tolist())]
-    letter = {x: i for i, x in enumerate(sorted(set(pieces)), 1)}
-    rank, step = np.array([letter[x] for x in pieces], np.int64), length
-    while len(place) and step < sizes.max():
-        follows = place + step < ends
-        after = np.where(follows, rank[np.where(follows, place + step, 0)], 0)
-        order = np.lexsort((after, rank))
-        new = np.append(True, (np.diff(rank[order]) != 0) | (np.diff(after[order]) != 0))
-        rank[order], step = np.cumsum(new), step * 2
-    order = np.lexsort((owner, rank))
-    starts = np.cumsum(sizes) - sizes
-    return [(int(owner[i]), int(i - starts[owner[i]])) for i in order]
+    A phrase is taken with one byte more, that of the first window under the next trigger, and the last of a text to
+    the text's end and an end mark that is less than any byte. So no suffix of one phrase that begins with a window is
+    a proper prefix of another's: the window at its end would stand under another trigger there. Suffixes of the
+    distinct phrases are put in order; where they are equal, the parse after them decides, by the rank of its suffix
+    there. Holds the texts and their dictionary in memory."""
+    data = np.frombuffer(b"".join(texts), np.uint8)
+    offsets = np.cumsum([0, *map(len, texts)])
+    text, first, count, _ = phrases(data, offsets, length, segment=len(data) + 1)
+    bare = np.setdiff1d(np.flatnonzero(np.diff(offsets)), text)  # too short for a window: one phrase
+    text, first, count = (np.concatenate(x) for x in ((text, bare), (first, np.zeros(len(bare), np.int64)), (count, np.zeros(len(bare), np.int64))))
+    order = np.lexsort((first, text))
+    text, first, count = text[order], first[order], count[order]
+    last = np.append(text[1:] != text[:-1], True)[: len(text)]
+    size = (offsets[1:] - offsets[:-1])[text]
+    owned = np.where(last, size - first, count)  # suffixes that begin in the phrase
+    stop = np.where(last, size, first + count + length)
+    coded = [(data[a:b].astype(">u2") + 1).astype(">u2").tobytes() + b"\0\0" * bool(end) for a, b, end in zip(offsets[text] + first, offsets[text] + stop, last)]
+    words = {w: i for i, w in enumerate(sorted(set(coded)))}  # the dictionary
+    parse = np.array([words[w] for w in coded], np.int64)
+    rank = parse_ranks(parse, np.searchsorted(text, text, side="right"))
+    tails = sorted({w[2 * at :] for w, most in {(w, int(k)) for w, k in zip(coded, owned)} for at in range(most)})
+    place = {w: i for i, w in enumerate(tails)}
+    found = []
+    for k, (w, t, start, most, end) in enumerate(zip(coded, text.tolist(), first.tolist(), owned.tolist(), last.tolist())):
+        after = -1 if end else int(rank[k + 1])
+        found += [(place[w[2 * at :]], after, t, start + at) for at in range(most)]
+    return [(t, at) for _, _, t, at in sorted(found)]

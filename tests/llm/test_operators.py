@@ -562,3 +562,13 @@ def test_suffix_orders():
     order, new = window_order(blob, starts)
     pieces = [blob[s : s + 50].tobytes() for s in starts[order]]
     assert pieces == sorted(pieces) and new.tolist() == [True] + [a != b for a, b in zip(pieces, pieces[1:])]
+
+
+def test_corpus_order_of_repetitive_texts():
+    """Long repeats, shared tails and texts of every length around a window: phrases, dictionary and parse give the order."""
+    rng = np.random.default_rng(4)
+    base = bytes(rng.integers(97, 100, 900).astype(np.uint8))
+    texts = [base, base[100:700], base[:400] + b"z" + base[400:], b"ab" * 120, b"ab" * 121, b"", b"a", base[850:], base[:50], base[:49], base[:51], bytes(200), base]
+    naive = sorted((t[i:], k, i) for k, t in enumerate(texts) for i in range(len(t)))
+    assert corpus_order(texts) == [(k, i) for _, k, i in naive]
+    assert corpus_order([]) == [] and corpus_order([b"", b""]) == []
