@@ -7,7 +7,7 @@ from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession, Window, functions as F
 
-from seriesmend import workloads
+from seriesmend import sqlapi, workloads
 from seriesmend.catalog import sql
 from seriesmend.config import RankConfig, RecoverConfig, SignConfig
 from seriesmend.functions import linalg
@@ -419,7 +419,7 @@ def state_memory(spark, sf):
 
 def _scored(h: DataFrame, method: str = "centroid_recover", **options) -> DataFrame:
     truth = h.where("value is null").select("group_id", "seq", "series_ix", "truth")
-    return recover.by_group(h.drop("truth"), method, **options).join(truth, ["group_id", "seq", "series_ix"]).select("group_id", "seq", "series_ix", F.round("truth", 6).alias("truth"), F.round("value", 6).alias("value"))
+    return recover.by_group(h.drop("truth"), method, **options).join(truth, ["group_id", "seq", "series_ix"]).select("group_id", "seq", "series_ix", (F.round("truth", 6) + F.lit(0.0)).alias("truth"), (F.round("value", 6) + F.lit(0.0)).alias("value"))
 
 
 FAST = RecoverConfig(sign=SignConfig("multiflip"), rank=RankConfig(refresh="first"), max_iter=100)
@@ -445,6 +445,15 @@ def recover_tip_two_rounds(spark, sf):
     return cells(recover.by_group(gaps.hide(z, gaps.tip(z, 3, 10)).drop("truth"), cfg=_TWO), 5)
 
 
+@query(SQL["recover_tip_two_rounds"])
+def udtf_recover_gaps(spark, sf):
+    """The same through SQL, by the table function."""
+    z = p1z(spark, sf, "week")
+    sqlapi.register(spark, _TWO, "recover_gaps_twice")
+    gaps.hide(z, gaps.tip(z, 3, 10)).drop("truth").createOrReplaceTempView("holed_cells")
+    return cells(spark.sql("SELECT * FROM recover_gaps_twice(TABLE(holed_cells) PARTITION BY group_id)"), 5)
+
+
 @query(f"{sql.WEEK.replace('WITH', 'WITH RECURSIVE', 1)}, {sql.Z}, {sql.rounds(2, sql.mcar(None, 10, 8, 7))} SELECT 'all' AS group_id, seq, CAST(i AS INTEGER) AS series_ix, round(x[i], 5) + 0.0 AS value FROM (SELECT seq, x, miss, unnest(range(1, 11)) AS i FROM g2) WHERE miss[i]")
 def recover_mcar_two_rounds(spark, sf):
     """Random blocks in all series, through passes over all tasks."""
@@ -462,7 +471,7 @@ def recover_mcar_p1(spark, sf):
     return _scored(gapped(spark, sf), cfg=FAST)
 
 
-@query()
+@query(f"{sql.ONE}, {sql.Z}, {sql.tip(1, None, 10)}, {sql.HIDE.format(src='z')} SELECT group_id, CAST(seq AS BIGINT) AS seq, CAST(series_ix AS INTEGER) AS series_ix, round(truth, 6) + 0.0 AS truth, CAST(0 AS DOUBLE) AS value FROM h WHERE value IS NULL")
 def recover_blackout_p1(spark, sf):
     return _scored(_hidden(spark, sf, lambda z: gaps.blackout(z, 10)), cfg=FAST)
 
@@ -501,7 +510,7 @@ for _method in ("ar_gradient", "subspace_gradient", "block_stream_pca", "hidden_
         options = {"cfg": FAST} if method in ("decompose_rescan", "batch_recover", "svd_recover") else {}
         return _scored(gaps.hide(z, gaps.tip(z, 3, 10)), method, **options)
 
-    query(name=f"baseline_{_method}")(_run)
+    query({"knn_rows": sql.KNN, "ar_gradient": sql.AR}.get(_method), f"baseline_{_method}")(_run)
 
 
 @query("WITH e AS (SELECT date_trunc('hour', ts) AS h, event_type, value, event_id FROM events), g AS (SELECT h, t FROM (SELECT unnest(generate_series(date_trunc('hour', min(ts)), date_trunc('hour', max(ts)), INTERVAL 1 HOUR)) AS h FROM events) CROSS JOIN (SELECT DISTINCT event_type AS t FROM events)) SELECT h AS hour, t AS event_type FROM g WHERE NOT EXISTS (SELECT 1 FROM e WHERE e.h = g.h AND e.event_type = g.t)")
@@ -569,6 +578,29 @@ def flood_alerts(spark, sf):
     return long.join(panel.scale(long), ["group_id", "series_ix"]).where("value > mean + 2 * std").select("group_id", "seq", F.col("series_ix").cast("int").alias("series_ix"))
 
 
+@query()
+def flood_alerts_recovered(spark, sf):
+    """Months whose value, recovered where the first nation of each region was silent at the end, is beyond nine tenths of
+    the months before it. A series has as many rows as there are months."""
+    long = panel.unpivot(panels.supplier_nation(spark, sf))
+    meta = panel.scale(long)
+    z = panel.zscore(long, meta)
+    silent = gaps.hide(z, gaps.tip(z, 1, 10)).drop("truth")
+    found = recover.by_group(silent, cfg=FAST).withColumn("recovered", F.lit(True))
+    seen = silent.where(panel.present(F.col("value"))).withColumn("recovered", F.lit(False))
+    whole = seen.unionByName(found.select(seen.columns))
+    whole = panel.unscale(whole, meta).join(whole.select("group_id", "seq", "series_ix", "recovered"), ["group_id", "seq", "series_ix"])
+    before = Window.partitionBy("group_id", "series_ix").orderBy("seq").rowsBetween(Window.unboundedPreceding, -1)
+    limit = F.percentile("value", F.lit(0.9)).over(before)
+    return whole.withColumn("limit", limit).where("value > limit").select("group_id", "seq", F.col("series_ix").cast("int").alias("series_ix"), "recovered", F.round("value", 2).alias("value"), F.round("limit", 2).alias("limit"))
+
+
+@query()
+def stream_throughput(spark, sf):
+    """Rows a second of each micro-batch of the hourly means."""
+    return events.throughput(events.hourly(events.events_stream(spark, sf)))
+
+
 @query("SELECT date_trunc('hour', ts) AS t, event_type, count(*) AS n, round(avg(value), 6) AS value FROM events WHERE date_trunc('hour', ts) + INTERVAL 1 HOUR <= (SELECT max(ts) - INTERVAL 1 HOUR FROM events) GROUP BY 1, 2")
 def stream_hourly_avg(spark, sf):
     return events.run_to_table(events.hourly(events.events_stream(spark, sf))).select(F.col("t").cast("timestamp_ntz").alias("t"), "event_type", "n", F.round("value", 6).alias("value"))

@@ -234,3 +234,20 @@ def rounds(count: int, intervals: str, m: int = 10) -> str:
         steps.append(factor(k, f"g{k - 1}", start).rsplit(f",\n  y{k} AS", 1)[0])
         steps.append(f"g{k} AS (SELECT seq, list_transform(range(1, {m + 1}), lambda i: CASE WHEN miss[i] THEN list_dot_product(x, r) * r[i] ELSE x[i] END) AS x, miss FROM g{k - 1}, f{k})")
     return f"{intervals}, " + ", ".join(steps)
+
+
+#: The weekly panel with a tip block of a tenth in its third series, a list a row: t the truth, miss what is hidden.
+WEEK_TIP = WEEK.replace("WITH", "WITH RECURSIVE", 1) + ", " + Z + ", " + tip(3, 1, 10) + ", " + HIDE.format(src="z") + ", g0 AS (SELECT CAST(seq AS BIGINT) AS seq, list(truth ORDER BY series_ix) AS t, list(value IS NULL ORDER BY series_ix) AS miss FROM h GROUP BY seq)"
+_OUT = "SELECT 'all' AS group_id, seq, CAST(3 AS INTEGER) AS series_ix, round(truth, 6) AS truth, round(value, 6) AS value FROM "
+
+KNN = WEEK_TIP + """, d AS (SELECT a.seq, a.t[3] AS truth, b.t[3] AS near, row_number() OVER (PARTITION BY a.seq ORDER BY list_sum(list_transform(range(1, 11), lambda i: CASE WHEN a.miss[i] THEN 0 ELSE pow(a.t[i] - b.t[i], 2) END)), b.seq) AS k
+  FROM g0 a JOIN g0 b ON list_contains(a.miss, true) AND NOT list_contains(b.miss, true)), m AS (SELECT seq, truth, avg(near) AS value FROM d WHERE k <= 5 GROUP BY 1, 2) """ + _OUT + "m"
+
+#: Of the third series, a step a row: the predictor's weights, the last three values, and its guess.
+AR = WEEK_TIP + """, x AS (SELECT seq, t[3] AS truth, miss[3] AS gone FROM g0), ar AS (
+  SELECT CAST(3 AS BIGINT) AS seq, [1 / 3.0::DOUBLE, 1 / 3.0::DOUBLE, 1 / 3.0::DOUBLE] AS w, (SELECT list(truth ORDER BY seq) FROM x WHERE seq <= 3) AS past, CAST(NULL AS DOUBLE) AS value
+  UNION ALL
+  SELECT seq, CASE WHEN gone THEN w ELSE list_transform(moved, lambda v: v / greatest(1.0, sqrt(list_dot_product(moved, moved)))) END, [past[2], past[3], CASE WHEN gone THEN guess ELSE truth END], guess
+  FROM (SELECT *, list_transform(range(1, 4), lambda i: w[i] - 0.1 / sqrt(seq - 1) * (guess - truth) * past[i]) AS moved FROM
+    (SELECT x.seq, w, past, truth, gone, list_dot_product(w, past) AS guess FROM ar JOIN x ON x.seq = ar.seq + 1)))
+  """ + _OUT + "(SELECT x.seq, truth, value FROM x JOIN ar USING (seq) WHERE gone)"

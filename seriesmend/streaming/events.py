@@ -40,6 +40,16 @@ def run_to_folder(sdf: DataFrame, mode: str = "append") -> str:
     return out
 
 
+def throughput(sdf: DataFrame, mode: str = "append") -> DataFrame:
+    """batch_id, input_rows, rows_per_second, late_rows of each micro-batch, as the stream's own progress tells it;
+    late rows are those that came behind the watermark and were dropped."""
+    spark = sdf.sparkSession
+    query = sdf.writeStream.outputMode(mode).format("noop").option("checkpointLocation", shared_folder(spark)).trigger(availableNow=True).start()
+    query.awaitTermination()
+    rows = [(int(p["batchId"]), int(p["numInputRows"]), float(p["processedRowsPerSecond"]), sum(int(o["numRowsDroppedByWatermark"]) for o in p["stateOperators"])) for p in query.recentProgress]
+    return spark.createDataFrame(rows, "batch_id long, input_rows long, rows_per_second double, late_rows long")
+
+
 def hourly(sdf: DataFrame, cfg: StreamConfig | None = None) -> DataFrame:
     cfg = cfg or StreamConfig(watermark="1 hour")
     return sdf.withWatermark("ts", cfg.watermark).groupBy(F.window("ts", cfg.bucket).alias("w"), "event_type").agg(F.count("*").alias("n"), F.avg("value").alias("value")).select(F.col("w.start").alias("t"), "event_type", "n", "value")
