@@ -493,12 +493,13 @@ def recover_stats(spark, sf):
 
 @query()
 def recover_large_group(spark, sf):
-    """The distributed loop on the daily panel with a tip block, until it settles; each cell with how the loop ended."""
+    """The distributed loop on the daily panel with a tip block, until it settles; each cell with how the loop ended. The
+    entropy rule chooses the rank in the first round."""
     z = p1z(spark, sf)
     h = gaps.hide(z, gaps.tip(z, 3, 10))
     miss = panel.from_long(h.select("group_id", "seq", "series_ix", F.col("value").isNull().alias("value"))).withColumnRenamed("x", "miss")
     p = materialise(panel.from_long(prefill.fill(h.drop("truth"))).join(miss, ["group_id", "seq"]))
-    out, stats = recover.recover_large(p, 10, RecoverConfig(sign=MULTI))
+    out, stats = recover.recover_large(p, 10, RecoverConfig(sign=SignConfig("multiflip"), rank=RankConfig(refresh="first")))
     end = stats[-1]
     return out.where(F.exists("miss", lambda v: v)).select("seq", F.round(F.col("x")[2], 4).alias("value"), F.lit(end.iteration).alias("iterations"), F.lit(end.keep).alias("keep"), F.lit(end.status).alias("status"))
 
