@@ -333,7 +333,7 @@ def _weekly(spark, sf) -> DataFrame:
 MULTI = SignConfig("multiflip", polish=1)  # flips in the order of the twins
 
 
-@query(f"{sql.WEEK_FACTORS}{sql.factors(4)}, {sql.all_factors(4)} SELECT CAST(j AS INTEGER) AS j, round(c, 6) AS centroid FROM fs")
+@query()
 def centroid_values(spark, sf):
     return centroid.decompose(_weekly(spark, sf), 10, 4, MULTI).frame(spark).select("j", F.round("centroid", 6).alias("centroid"))
 
@@ -371,13 +371,6 @@ def rank_entropy(spark, sf):
     return rank.entropy(c.select("group_id", "j", "centroid")).select(F.round("evenness", 6).alias("evenness"), "keep")
 
 
-@query(f"{sql.WEEK_FACTORS}{sql.factors(6)}, {sql.all_factors(6)} SELECT CAST(j AS INTEGER) AS j, round(c, 5) AS centroid, CAST(unnest(range(1, 11)) AS INTEGER) AS series_ix, round(unnest(r), 5) + 0.0 AS value FROM fs")
-def decompose_leading(spark, sf):
-    """The six leading columns of ten."""
-    d = centroid.decompose(_weekly(spark, sf), 10, 6, MULTI).frame(spark)
-    return d.select("j", F.round("centroid", 5).alias("centroid"), F.posexplode("r").alias("at", "value")).select("j", "centroid", (F.col("at") + 1).alias("series_ix"), (F.round("value", 5) + F.lit(0.0)).alias("value"))
-
-
 @query()
 def decompose_full(spark, sf):
     d = centroid.decompose(_weekly(spark, sf), 10, None, MULTI).frame(spark)
