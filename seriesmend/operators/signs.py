@@ -146,6 +146,15 @@ def search(panel: DataFrame, m: int, cfg: SignConfig | None = None, basis=(), st
     return state
 
 
+def seeded_start(panel: DataFrame, m: int, basis=(), share: int = 64) -> Column | None:
+    """A start for search: the signs that the sums of a multi-flip search over one row in `share` imply. Only the start
+    is sampled; the search from it weighs every row. None where no row falls into the sample."""
+    few = panel.where(F.pmod(F.xxhash64("seq"), F.lit(share)) == 0)
+    if few.isEmpty():
+        return None
+    return implied(basis, search(few, m, SignConfig("multiflip"), basis).total)
+
+
 def final_signs(panel: DataFrame, state: SearchState, basis=(), start: Column | None = None) -> DataFrame:
     """panel with z."""
     start = F.lit(1) if start is None else start

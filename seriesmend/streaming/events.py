@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession, functions as F
+from pyspark.sql import DataFrame, SparkSession, Window, functions as F, types as T
 from pyspark.sql.streaming.state import GroupStateTimeout
 
 from seriesmend.config import RecoverConfig, StreamConfig
@@ -50,6 +50,23 @@ def throughput(sdf: DataFrame, mode: str = "append") -> DataFrame:
     return spark.createDataFrame(rows, "batch_id long, input_rows long, rows_per_second double, late_rows long")
 
 
+def split_late(sdf: DataFrame, delay: str) -> tuple[DataFrame, DataFrame]:
+    """The rows of a stream in time, and those more than `delay` behind the latest of all earlier micro-batches, which a
+    watermark would drop. Columns of sdf, with ts, and batch. Rows without ts are in time."""
+    spark = sdf.sparkSession
+    rows = spark.read.schema(T.StructType([*sdf.schema.fields, T.StructField("batch", T.IntegerType())])).parquet(run_to_folder(sdf)).where("batch >= 0")
+    earlier = Window.orderBy("batch").rowsBetween(Window.unboundedPreceding, -1)  # over one row for each micro-batch
+    limits = rows.groupBy("batch").agg(F.max("ts").alias("top")).select("batch", (F.max("top").over(earlier) - F.expr(f"INTERVAL {delay}")).alias("limit"))
+    met = rows.join(limits, "batch", "left").withColumn("late", F.coalesce(F.col("ts") < F.col("limit"), F.lit(False)))
+    return met.where("not late").drop("limit", "late"), met.where("late").drop("limit", "late")
+
+
+def by_segment(sdf: DataFrame, customers: DataFrame) -> DataFrame:
+    """Hourly counts by market segment: the stream joined to a table that stays as it is."""
+    known = sdf.withWatermark("ts", "1 hour").join(customers.select(F.col("c_custkey").alias("user_id"), "c_mktsegment"), "user_id")
+    return known.groupBy(F.window("ts", "1 hour").alias("w"), "c_mktsegment").agg(F.count("*").alias("n")).select(F.col("w.start").alias("t"), "c_mktsegment", "n")
+
+
 def hourly(sdf: DataFrame, cfg: StreamConfig | None = None) -> DataFrame:
     cfg = cfg or StreamConfig(watermark="1 hour")
     return sdf.withWatermark("ts", cfg.watermark).groupBy(F.window("ts", cfg.bucket).alias("w"), "event_type").agg(F.count("*").alias("n"), F.avg("value").alias("value")).select(F.col("w.start").alias("t"), "event_type", "n", "value")

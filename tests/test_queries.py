@@ -16,7 +16,7 @@ from seriesmend.plans import planner
 from seriesmend.session import shared_folder
 
 SF = "/root/testdata/sf0.001"
-NAMES = ("udtf_recover_gaps", "baseline_knn_rows", "baseline_ar_gradient", "recover_blackout_p1", "centroid_sum_int", "objective_int", "relevance_first", "deflate_first", "recover_tip_two_rounds", "sign_store_incremental", "state_memory", "panel_lineitem_measures", "panel_lineitem_lagged", "panel_events_type_grid", "panel_user_groups", "gap_mcar", "gap_blocks_islands", "fill_linear", "fill_locf", "metric_spearman", "metric_rollup", "weights_after_flip_int", "lookahead_check_int", "sign_single_flip_tiny5", "sign_warm_tiny7", "sign_multiflip_int", "asof_last_observed", "setop_observed_unchanged", "stream_hourly_avg", "stream_sessions")
+NAMES = ("udtf_recover_gaps", "baseline_knn_rows", "baseline_ar_gradient", "recover_blackout_p1", "centroid_sum_int", "objective_int", "relevance_first", "deflate_first", "recover_tip_two_rounds", "sign_store_incremental", "state_memory", "panel_lineitem_measures", "panel_lineitem_lagged", "panel_events_type_grid", "panel_user_groups", "gap_mcar", "gap_blocks_islands", "fill_linear", "fill_locf", "metric_spearman", "metric_rollup", "weights_after_flip_int", "lookahead_check_int", "sign_single_flip_tiny5", "sign_warm_tiny7", "sign_multiflip_int", "asof_last_observed", "setop_observed_unchanged", "stream_hourly_avg", "stream_sessions", "source_csv", "source_json", "sink_by_series", "source_clock", "observed_counts", "join_five_way", "join_theta_series", "aggregate_sketches", "window_quarters", "sql_functions", "sign_seeded_int", "stream_late_rows", "stream_static_join")
 
 
 @pytest.fixture(scope="module")
