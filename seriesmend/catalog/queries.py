@@ -618,7 +618,7 @@ def stream_dedup(spark, sf):
 
 @query()
 def stream_recover_events(spark, sf):
-    return events.recover_events(spark, sf, panels.TYPES).withColumn("value", F.round("value", 6))
+    return events.recover_events(spark, sf, panels.TYPES).withColumnRenamed("bucket", "hour").withColumn("value", F.round("value", 6))
 
 
 @query()

@@ -52,3 +52,4 @@ class StreamConfig:
     bucket: str = "1 hour"
     watermark: str = "2 hours"
     window_rows: int | None = 256
+    timers: bool = False  # silent groups are filled, too, as the watermark passes their buckets

@@ -84,41 +84,65 @@ def deduplicated(sdf: DataFrame) -> DataFrame:
     return sdf.withWatermark("ts", "1 hour").dropDuplicatesWithinWatermark(["event_id"]).select("event_id", "event_type", "value")
 
 
-def recovering(window_rows: int | None, types: tuple[str, ...], cfg: RecoverConfig) -> Callable:
+#: Buckets that a step appends and recovers at once, so that a long pause needs no more memory than that.
+SLAB = 4096
+
+
+def seconds_of(bucket: str) -> int:
+    """Seconds of a fixed interval, such as '15 minutes'."""
+    return int(pd.Timedelta(bucket).total_seconds())
+
+
+def recovering(cfg: RecoverConfig, stream: StreamConfig, types: tuple[str, ...]) -> Callable:
     """A stateful step for one group: keeps the last rows with their recovered values and packed signs, fills the
-    new rows' missing cells from signs that start at the cached ones, and emits what it filled."""
+    new rows' missing cells from signs that start at the cached ones, and emits what it filled. A bucket without any
+    row is missing in all series; with timers, so is each bucket that the watermark passes while nothing comes."""
+    width, window_rows = seconds_of(stream.bucket), stream.window_rows
 
     def step(key, batches, state):
-        rows, bits, last = (np.frombuffer(state.get[0]).reshape(-1, len(types)), np.frombuffer(state.get[1], np.int8).reshape(-1, len(types)), state.get[2]) if state.exists else (np.zeros((0, len(types))), np.zeros((0, len(types)), np.int8), -1)
-        new = pd.concat(list(batches)).sort_values(["t", "event_type"]) if batches is not None else pd.DataFrame()
-        if new.empty:
+        rows, bits, last = (np.frombuffer(state.get[0]).reshape(-1, len(types)), np.frombuffer(state.get[1], np.int8).reshape(-1, len(types)), state.get[2]) if state.exists else (np.zeros((0, len(types))), np.zeros((0, len(types)), np.int8), None)
+        parts = [] if state.hasTimedOut else [b for b in batches if len(b)]
+        passed = state.getCurrentWatermarkMs() // (1000 * width) - 1 if stream.timers else -1  # the last closed bucket
+        new = pd.concat(parts) if parts else None
+        if new is None and last is None:
             return
-        hour = (new["t"].astype("int64") // (3600 * 10 ** {"ns": 9, "us": 6, "ms": 3}[getattr(new["t"].dt, "unit", "ns")])).to_numpy()
-        first = int(hour.min()) if last < 0 else last + 1
-        grid = np.full((int(hour.max()) - first + 1, len(types)), np.nan)  # hours without any event stay missing
-        fits = hour >= first
-        grid[hour[fits] - first, new["event_type"].map(types.index).to_numpy()[fits]] = new["value"].to_numpy()[fits]
-        x = np.vstack([rows, np.nan_to_num(grid)])
-        miss = np.vstack([np.zeros(rows.shape, bool), np.isnan(grid)])
-        found = recover(x, miss, cfg, cache=bits if len(bits) else None)
-        keep = slice(-window_rows if window_rows else 0, None)
-        signs = found.signs if found.signs is not None and found.signs.shape == x.shape else np.ones(x.shape)
-        state.update((found.values[keep].astype(float).tobytes(), signs[keep].astype(np.int8).tobytes(), first + len(grid) - 1))
-        r, c = np.nonzero(np.isnan(grid))
-        yield pd.DataFrame({"group_id": [key[0]] * len(r), "hour": (first + r).astype("int64"), "event_type": [types[i] for i in c], "value": found.values[len(rows) + r, c]})
+        at = np.zeros(0, np.int64) if new is None else new["bucket"].to_numpy()
+        first = int(at.min()) if last is None else last + 1
+        upto = max(int(at.max(initial=first - 1)), passed if last is not None and state.hasTimedOut else first - 1)
+        for low in range(first, upto + 1, SLAB):
+            grid = np.full((min(SLAB, upto + 1 - low), len(types)), np.nan)
+            fits = (at >= low) & (at < low + len(grid))
+            if fits.any():
+                chosen = new[fits]
+                grid[at[fits] - low, chosen["event_type"].map(types.index).to_numpy()] = chosen["value"].to_numpy()
+            x = np.vstack([rows, np.nan_to_num(grid)])
+            miss = np.vstack([np.zeros(rows.shape, bool), np.isnan(grid)])
+            found = recover(x, miss, cfg, cache=bits if len(bits) else None)
+            r, c = np.nonzero(np.isnan(grid))
+            yield pd.DataFrame({"group_id": [key[0]] * len(r), "bucket": (low + r).astype("int64"), "event_type": [types[i] for i in c], "value": found.values[len(rows) + r, c]})
+            keep = slice(-window_rows if window_rows else 0, None)
+            signs = found.signs if found.signs is not None and found.signs.shape == x.shape else np.ones(x.shape)
+            rows, bits = found.values[keep].astype(float), signs[keep].astype(np.int8)
+        state.update((rows.tobytes(), bits.tobytes(), max(upto, first - 1)))
+        if stream.timers:
+            state.setTimeoutTimestamp(max((max(upto, first - 1) + 2) * width * 1000, state.getCurrentWatermarkMs() + 1))
 
     return step
 
 
 def recover_stream(buckets: DataFrame, types: tuple[str, ...], cfg: RecoverConfig | None = None, stream: StreamConfig | None = None) -> DataFrame:
-    """buckets: group_id, t, event_type, value. Rows: group_id, hour, event_type, value of the cells that were missing."""
+    """buckets: group_id, t, event_type, value. Rows: group_id, bucket (t in whole buckets since 1970), event_type, value
+    of the cells that were missing. With stream.timers the watermark of t moves the timers, and rows behind it are
+    dropped; a bucket that a timer has filled stays filled. Rows of other types are passed over."""
     cfg, stream = cfg or RecoverConfig(max_iter=50), stream or StreamConfig()
-    step = recovering(stream.window_rows, types, cfg)
-    return buckets.groupBy("group_id").applyInPandasWithState(step, "group_id string, hour long, event_type string, value double", "rows binary, bits binary, last long", "append", GroupStateTimeout.NoTimeout)
+    timed = buckets.withWatermark("t", stream.watermark) if stream.timers else buckets
+    numbered = timed.where(F.col("event_type").isin(*types)).withColumn("bucket", F.floor(F.unix_seconds("t") / seconds_of(stream.bucket)))
+    timeout = GroupStateTimeout.EventTimeTimeout if stream.timers else GroupStateTimeout.NoTimeout
+    return numbered.groupBy("group_id").applyInPandasWithState(recovering(cfg, stream, types), "group_id string, bucket long, event_type string, value double", "rows binary, bits binary, last long", "append", timeout)
 
 
-def recover_events(spark: SparkSession, sf_dir: str, types: tuple[str, ...], cfg: RecoverConfig | None = None) -> DataFrame:
+def recover_events(spark: SparkSession, sf_dir: str, types: tuple[str, ...], cfg: RecoverConfig | None = None, stream: StreamConfig | None = None) -> DataFrame:
     """Closed buckets go to a table as they close; a second stream over that table recovers silent types."""
-    closed = hourly(events_stream(spark, sf_dir)).select(F.lit("all").alias("group_id"), "t", "event_type", "value")
+    closed = hourly(events_stream(spark, sf_dir), stream).select(F.lit("all").alias("group_id"), "t", "event_type", "value")
     folder = run_to_folder(closed)
-    return run_to_table(recover_stream(spark.readStream.schema(closed.schema).parquet(f"{folder}/batch=*"), types, cfg))
+    return run_to_table(recover_stream(spark.readStream.schema(closed.schema).parquet(f"{folder}/batch=*"), types, cfg, stream))

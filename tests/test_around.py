@@ -5,7 +5,7 @@ import datetime as dt
 import numpy as np
 import pytest
 
-from seriesmend.config import SignConfig
+from seriesmend.config import SignConfig, StreamConfig
 from seriesmend.operators import signs
 from seriesmend.session import shared_folder
 from seriesmend.sources import files
@@ -53,3 +53,34 @@ def test_late_rows(spark, tmp_path):
     in_time, late = events.split_late(told, "1 hour")
     assert sorted(r["k"] for r in late.collect()) == [2, 6]
     assert sorted(r["k"] for r in in_time.collect()) == [1, 3, 4, 5, 7]
+
+
+def _buckets(spark, folder, rounds):
+    for rows in rounds:
+        spark.createDataFrame(rows, BUCKETS).coalesce(1).write.mode("append").parquet(folder)
+    return spark.readStream.schema(BUCKETS).option("maxFilesPerTrigger", 1).parquet(folder)
+
+
+BUCKETS = "group_id string, t timestamp, event_type string, value double"
+
+
+def _rows(group, quarters, types=("u", "v")):
+    return [(group, dt.datetime(2024, 1, 1) + dt.timedelta(minutes=15 * q), e, float(q % 5 + k)) for q in quarters for k, e in enumerate(types)]
+
+
+def test_silent_group_is_filled_by_timer(spark, tmp_path):
+    stream = StreamConfig(bucket="15 minutes", watermark="15 minutes", timers=True)
+    told = _buckets(spark, str(tmp_path / "in"), [_rows("a", range(8)) + _rows("b", range(8)), _rows("a", range(8, 20)), _rows("a", range(20, 24))])
+    found = events.run_to_table(events.recover_stream(told, ("u", "v"), stream=stream)).toPandas()
+    start = int(dt.datetime(2024, 1, 1, tzinfo=dt.timezone.utc).timestamp()) // 900
+    assert set(found["group_id"]) == {"b"} and found["value"].notna().all()
+    at = sorted(found["bucket"] - start)
+    assert at == sorted([*range(8, at[-1] + 1)] * 2) and 18 <= at[-1] <= 22
+
+
+def test_pause_is_filled_without_timer(spark, tmp_path):
+    stream = StreamConfig(bucket="15 minutes")
+    told = _buckets(spark, str(tmp_path / "in"), [_rows("a", range(8)), _rows("a", [10], ("u",)) + _rows("a", [11])])
+    found = events.run_to_table(events.recover_stream(told, ("u", "v"), stream=stream)).toPandas()
+    start = int(dt.datetime(2024, 1, 1, tzinfo=dt.timezone.utc).timestamp()) // 900
+    assert sorted(zip(found["bucket"] - start, found["event_type"])) == [(8, "u"), (8, "v"), (9, "u"), (9, "v"), (10, "v")]
