@@ -176,11 +176,12 @@ def _vector(z: str, m: int = 10) -> str:
 
 def factor(j: int, rows: str, start: str = "1", m: int = 10) -> str:
     """f{j}(s, c, r): sums, centroid value and relevance of the multi-flip search over rows(seq, x), and y{j}, what is
-    left of the rows. Flips go on until the sums stand still, then the worst row alone flips until none disagrees; the
+    left of the rows. Where the start's sums vanish but for rounding, the row of greatest norm leads. Flips go on until the sums stand still, then the worst row alone flips until none disagrees; the
     largest entry of r is positive."""
     z = f"CASE WHEN list_dot_product(x, s) < 0 THEN -1 WHEN list_dot_product(x, s) > 0 THEN 1 ELSE {start} END"
     return f"""m{j} AS (
-  SELECT 0 AS k, {_vector(f'({start})', m)} AS s, CAST(NULL AS DOUBLE[]) AS p FROM {rows}
+  SELECT 0 AS k, CASE WHEN sqrt(list_dot_product(s, s)) <= 1e-9 * size THEN lead ELSE s END AS s, CAST(NULL AS DOUBLE[]) AS p
+  FROM (SELECT {_vector(f'({start})', m)} AS s, sum(sqrt(list_dot_product(x, x))) AS size, arg_max(x, list_dot_product(x, x)) AS lead FROM {rows})
   UNION ALL
   SELECT k + 1, {_vector(f'({z})', m)}, s FROM m{j}, {rows} WHERE k < 200 AND (p IS NULL OR list_distance(s, p) > 1e-9 * sqrt(list_dot_product(s, s))) GROUP BY k, s),
   e{j} AS (SELECT s FROM m{j} WHERE k = (SELECT max(k) FROM m{j})),

@@ -41,6 +41,10 @@ def disagreeing(v: np.ndarray, z: np.ndarray, tol) -> np.ndarray:
     return np.flatnonzero((z * v < 0) & (np.abs(v) > tol))
 
 
+#: Sums below this share of all rows' norms are rounding: columns of z-scored series sum to zero under equal signs.
+VANISHING = 1e-9
+
+
 def search(x: np.ndarray, start: np.ndarray | None = None, cfg: SignConfig | None = None) -> Found:
     cfg = cfg or SignConfig()
     z = np.ones(len(x), np.int64) if start is None else start.astype(np.int64).copy()
@@ -51,13 +55,14 @@ def search(x: np.ndarray, start: np.ndarray | None = None, cfg: SignConfig | Non
     total = z @ x
     if cfg.strategy == "multiflip":
         largest = norms.max(initial=0)
+        lead = x[norms.argmax()] if len(x) and np.linalg.norm(total) <= VANISHING * norms.sum() else total  # what rows are held against
         while passes < limit:
             passes += 1
-            out = np.flatnonzero(z * (x @ total) < -cfg.zero_tol * np.linalg.norm(total) * largest)
+            out = np.flatnonzero(z * (x @ lead) < -cfg.zero_tol * np.linalg.norm(lead) * largest)
             if not len(out):
                 break
             flips += len(out)
-            total = total - 2 * (z[out] @ x[out])
+            total = lead = total - 2 * (z[out] @ x[out])
             z[out] = -z[out]
         total = z @ x
     v = weights(x, z, total)

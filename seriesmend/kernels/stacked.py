@@ -12,6 +12,7 @@ import numpy as np
 from seriesmend.config import RecoverConfig
 from seriesmend.kernels.factors import choose_keep, columns_for
 from seriesmend.kernels.recovery import blocks_of, fill
+from seriesmend.kernels.signs import VANISHING
 
 
 @dataclass
@@ -36,6 +37,8 @@ def search(x: np.ndarray, z: np.ndarray, zero_tol: float) -> tuple[np.ndarray, n
     square = np.einsum("gnm,gnm->gn", x, x)
     norms, total, open_ = np.sqrt(square), _sums(x, z), np.arange(len(x))
     z = z.copy()
+    gone = np.flatnonzero(np.linalg.norm(total, axis=1) <= VANISHING * norms.sum(axis=1))
+    total[gone] = x[gone, norms[gone].argmax(axis=1)]
     while len(open_):
         u = _along(x[open_], total[open_])
         tol = (zero_tol * np.linalg.norm(total[open_], axis=1) * norms[open_].max(axis=1))[:, None]
@@ -43,6 +46,7 @@ def search(x: np.ndarray, z: np.ndarray, zero_tol: float) -> tuple[np.ndarray, n
         open_, new = (a[(new != z[open_]).any(axis=1)] for a in (open_, new))
         z[open_] = new
         total[open_] = _sums(x[open_], new)
+    total[gone] = _sums(x[gone], z[gone])
     open_ = np.arange(len(x))
     while len(open_):
         v = _along(x[open_], total[open_]) - z[open_] * square[open_]

@@ -14,6 +14,7 @@ from pyspark.sql import Column, DataFrame, functions as F
 
 from seriesmend.config import SignConfig
 from seriesmend.functions.linalg import norm2, residual, unrolled_dot, vector_sum
+from seriesmend.kernels.signs import VANISHING
 from seriesmend.operators.state import sign_at
 
 
@@ -89,6 +90,14 @@ def _summary(rows: DataFrame, z: Column, total, m: int):
     ).first()
 
 
+def _lead(rows: DataFrame, total: np.ndarray) -> np.ndarray | None:
+    """Where the sums vanish but for rounding, the row of greatest norm (ties: smallest seq), so that no search hangs on
+    the order in which rows are added up; else None."""
+    size = F.sqrt(norm2(F.col("__y")))
+    found = rows.agg(F.sum(size).alias("all"), F.max_by("__y", F.struct(size, -F.col("seq"))).alias("y")).first()
+    return np.array(found["y"], float) if found["all"] and np.linalg.norm(total) <= VANISHING * found["all"] else None
+
+
 def _polish(rows: DataFrame, start: Column, state: SearchState, limit: int, most: int) -> None:
     """Single flips until none disagrees. A pass brings the `most` worst rows, which are flipped one by one as
     long as they disagree with the sums as these change; each flip raises the objective."""
@@ -117,6 +126,8 @@ def search(panel: DataFrame, m: int, cfg: SignConfig | None = None, basis=(), st
     state = SearchState(sums(start), passes=1)
     limit = cfg.max_passes or (1 << 62)  # each flip raises the objective, so the search ends by itself
     if cfg.strategy == "multiflip":
+        if limit > 1 and (lead := _lead(rows, state.total)) is not None:
+            state.total = lead
         while state.passes < limit:
             new = sums(anticipate(unrolled_dot(y, state.total), signs_expr(y, start, state)))
             state.passes += 1

@@ -128,3 +128,17 @@ def test_rescan_after_each_arrival(monkeypatch):
     monkeypatch.setattr(baselines, "recover", spy)
     out = baselines.decompose_rescan(x, miss)
     assert [s for s in seen if s[1]] == [(88, 8), (96, 8), (100, 4)] and (out[~miss] == x[~miss]).all() and np.isfinite(out).all()
+
+
+def test_search_does_not_hang_on_the_order_of_rows():
+    """Columns of equal signs sum to zero here, but for rounding."""
+    from seriesmend.kernels import signs, stacked
+
+    rng = np.random.default_rng(11)
+    for _ in range(40):
+        x = rng.standard_normal((int(rng.integers(3, 50)), int(rng.integers(1, 6))))
+        x -= x.mean(axis=0)
+        found, turned = (signs.search(y, None, SignConfig("multiflip")) for y in (x, x[rng.permutation(len(x))]))
+        assert np.linalg.norm(found.total) == pytest.approx(np.linalg.norm(turned.total))
+        z, total = stacked.search(x[None], np.ones((1, len(x))), 1e-12)
+        assert total[0] == pytest.approx(found.total) and z[0] @ x == pytest.approx(found.total)
