@@ -17,8 +17,10 @@ where r counts what is gone and common the differences, of both kinds, that x an
 difference matrix, which is sparse where the incidence matrix is full. Sizes alone settle most of it. Each
 row is held against the one nearest to the pivot with common = 0, which links all that are near; a row that
 stays open links only with rows of which it shares enough differences, and bounds from the sizes say for how
-many of those there is no such row. Only for the rest, common is accumulated over blocks of (pivot,
-difference), and pairs whose sizes make a link impossible enter no count.
+many of those there is no such row. Only for the rest, common is the product of tiles (rows of a group by its
+differences), accumulated over blocks of differences in memory. A tile returns links that join all that any of
+its links joins, at most one for each of its rows, so tables grow with the rows and not with the pairs; the cells
+decided in memory are open rows by rows of their group.
 
 Rows of different groups that meet in a block are not lost: the one visits the other's group, unless the
 triangle inequality of the distance 1 - similarity rules out a link with all members. So every pair that
@@ -40,12 +42,16 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from seriesmend.llm.common import byte_texts, id_and_text, join_facts, materialise, spread, table
+from seriesmend.llm.common import byte_texts, id_and_text, join_facts, materialise, ragged, spread, table
 from seriesmend.llm.components import components
 from seriesmend.llm.shared_keys import shared_keys
 from seriesmend.llm.shingles import shingle_hashes
 
 
+#: About how many rows of a group, and differences of theirs, one side of a tile of the product holds.
+TILE_ROWS, TILE_KEYS = 1024, 1 << 20
+
+
 def _sets(n_words: int):
     def keys_of(texts: pa.Array):
         sets = [np.unique(x) for x in shingle_hashes(byte_texts(texts), n_words)]
@@ -94,6 +100,82 @@ def _likeness():
     return both / (F.col("n") + F.col("n_q") - both)
 
 
+def common_counts(x: list[np.ndarray], y: list[np.ndarray]) -> np.ndarray:
+    """How many keys each of x shares with each of y (each without repeats): the product of two incidence matrices,
+    accumulated over blocks of columns, full ones by a matrix product and thin ones by their entries."""
+    common = np.zeros((len(x), len(y)), np.int32)
+    keys_x, keys_y = np.concatenate([np.zeros(0, np.int64), *x]), np.concatenate([np.zeros(0, np.int64), *y])
+    row_x, row_y = np.repeat(np.arange(len(x)), [len(k) for k in x]), np.repeat(np.arange(len(y)), [len(k) for k in y])
+    both = np.intersect1d(keys_x, keys_y)
+    in_x, in_y = np.isin(keys_x, both), np.isin(keys_y, both)
+    col_x, row_x = np.searchsorted(both, keys_x[in_x]), row_x[in_x]
+    col_y, row_y = np.searchsorted(both, keys_y[in_y]), row_y[in_y]
+    met = np.bincount(col_x, minlength=len(both)) * np.bincount(col_y, minlength=len(both))
+    order = np.argsort(-met, kind="stable")  # fullest columns first
+    place = np.empty(len(both), np.int64)
+    place[order] = np.arange(len(both))
+    full = int(np.count_nonzero(met * 64 >= common.size))
+    col_x, col_y = place[col_x], place[col_y]
+    by_x, by_y = np.argsort(col_x, kind="stable"), np.argsort(col_y, kind="stable")
+    col_x, row_x, col_y, row_y = col_x[by_x], row_x[by_x], col_y[by_y], row_y[by_y]
+    for first in range(0, full, 1024):
+        last = min(first + 1024, full)
+        sides = []
+        for col, row, count in ((col_x, row_x, len(x)), (col_y, row_y, len(y))):
+            at = slice(*np.searchsorted(col, (first, last)))
+            side = np.zeros((count, last - first), np.float32)
+            side[row[at], col[at] - first] = 1
+            sides.append(side)
+        common += (sides[0] @ sides[1].T).astype(np.int32)
+    at = int(np.searchsorted(col_x, full))
+    starts = np.searchsorted(col_y, col_x, "left")
+    lengths = np.searchsorted(col_y, col_x, "right") - starts
+    ends = np.cumsum(lengths)
+    while at < len(col_x):
+        stop = max(at + 1, int(np.searchsorted(ends, ends[at] + (1 << 22), "left")))
+        cells = np.repeat(row_x[at:stop], lengths[at:stop]) * len(y) + row_y[ragged(starts[at:stop], lengths[at:stop])]
+        np.add.at(common.reshape(-1), cells, 1)
+        at = stop
+    return common
+
+
+def forest(linked: np.ndarray) -> tuple[list[int], list[int]]:
+    """Cells of a matrix of links that join all that its links join: at most one for each row and column."""
+    at_x, at_y, new_x, new_y = [], [], linked.any(axis=1), linked.any(axis=0)
+    for start in np.flatnonzero(new_x).tolist():
+        if not new_x[start]:
+            continue
+        new_x[start] = False
+        queue = [(True, start)]
+        while queue:
+            is_x, i = queue.pop()
+            fresh = np.flatnonzero(linked[i] & new_y if is_x else linked[:, i] & new_x)
+            (new_y if is_x else new_x)[fresh] = False
+            fresh = fresh.tolist()
+            at_x += [i] * len(fresh) if is_x else fresh
+            at_y += fresh if is_x else [i] * len(fresh)
+            queue += [(not is_x, k) for k in fresh]
+    return at_x, at_y
+
+
+def _tile_links(unit: int):
+    def links(tile: pa.Table) -> pa.Table:
+        inner = tile["left"][0].as_py() == tile["right"][0].as_py()
+        asks, seeks = tile["asks"].to_numpy(), tile["seeks"].fill_null(False).to_numpy()
+        moved = tile["moved"].combine_chunks()
+        moved = moved if isinstance(moved, pa.ListArray) else moved.chunk(0)
+        offsets, keys = moved.offsets.to_numpy(), moved.values.to_numpy(zero_copy_only=False)
+        cost, doc = tile["cost"].to_numpy(), tile["doc_id"].to_numpy()
+        x, y = np.flatnonzero(seeks if inner else asks), np.flatnonzero(~asks)
+        common = common_counts(*([keys[offsets[i] : offsets[i + 1]] for i in side] for side in (x, y)))
+        # the whole matrix is decided here; only what joins its rows leaves
+        linked = cost[x][:, None] + cost[y][None, :] <= tile["cap"][0].as_py() + unit * common.astype(np.int64)
+        at_x, at_y = forest(linked & (doc[x][:, None] != doc[y][None, :]))
+        return pa.Table.from_arrays([pa.array(doc[x][at_x], pa.int64()), pa.array(doc[y][at_y], pa.int64())], ["a", "b"])
+
+    return links
+
+
 def link_classes(rows: DataFrame, threshold: int) -> DataFrame:
     """rows: doc_id, n, keys of distinct sets. Returns id, label: those that link, and the smallest id of their component."""
     unit = 100 + threshold
@@ -129,11 +211,11 @@ def link_classes(rows: DataFrame, threshold: int) -> DataFrame:
     guests = asking.join(hosts, ["key", "salt"]).where(possible).select("doc_id", F.col("host").alias("q")).distinct()
     radius = members.groupBy("q").agg(F.max(1 - _likeness()).alias("radius"))
     guests = _against(sets, guests).join(radius, "q").where(1 - _likeness() <= F.col("radius") + (1 - threshold / 100) + 1e-9).drop("radius")
-    here = ["doc_id", "q", "n", "h", "r", "a", "moved", "member"]
+    here = ["doc_id", "q", "n", "h", "r", "a", "moved"]
     pivots = members.where("q != doc_id").groupBy("q").agg(F.first("n_q").alias("n"), F.first("h").alias("h"))
     pivots = pivots.select(F.col("q").alias("doc_id"), "q", "n", "h", F.lit(0).cast("long").alias("r"), F.lit(0).cast("long").alias("a"), F.array().cast("array<long>").alias("moved"))
-    visits = members.withColumn("member", F.lit(True)).select(here).unionByName(guests.withColumn("member", F.lit(False)).select(here))
-    visits = visits.unionByName(pivots.withColumn("member", F.lit(False)).join(visits.select("doc_id", "q"), ["doc_id", "q"], "left_anti").select(here))
+    visits = members.select(here).unionByName(guests.select(here))
+    visits = visits.unionByName(pivots.join(visits.select("doc_id", "q"), ["doc_id", "q"], "left_anti").select(here))
     # (100 + threshold) * overlap >= threshold * (n + n') is, of differences, cost + cost' <= cap + (100 + threshold) * common
     visits = materialise(visits.withColumn("cost", F.lit(unit) * F.col("r") + F.lit(threshold) * F.col("n")).withColumn("cap", F.lit(unit) * F.col("h")))
 
@@ -143,14 +225,15 @@ def link_classes(rows: DataFrame, threshold: int) -> DataFrame:
     links = at.where(settled).select(F.col("doc_id").alias("a"), F.col("z.doc_id").alias("b"))
     short = F.greatest(F.ceil((F.col("cost") + F.col("z.cost") - F.col("cap")) / unit), F.ceil((F.col("cost") + F.lit(threshold) * F.col("h") - F.col("cap")) / 100))
     hope = F.lit(unit) * F.col("r") + F.lit(threshold) * (F.col("n") + F.col("n_least")) - F.col("cap") <= F.lit(unit) * F.least("a", "a_most")
-    seekers = materialise(at.where(~settled & hope & (short <= F.col("r") + F.col("a"))).select("doc_id", "q", "n", "r", "a", "cost", "member", "moved"))
-    held = visits.join(seekers.select("q").distinct(), "q", "left_semi")
-    x = seekers.select("q", F.explode("moved").alias("key"), *[F.col(c).alias(f"{c}_x") for c in ("doc_id", "n", "r", "a", "cost", "member")])
-    y = held.select("q", F.explode("moved").alias("key"), *[F.col(c).alias(f"{c}_y") for c in ("doc_id", "n", "r", "a", "cost", "member", "cap")])
-    most = F.least("r_x", "r_y") + F.least("a_x", "a_y")
-    pair = x.join(y, ["q", "key"]).where((F.col("doc_id_x") != F.col("doc_id_y")) & (F.col("member_x") | F.col("member_y")) & (F.col("cost_x") + F.col("cost_y") <= F.col("cap_y") + F.lit(unit) * most))
-    counted = pair.groupBy("q", "doc_id_x", "doc_id_y").agg(F.count("*").alias("common"), F.first("cost_x").alias("cost_x"), F.first("cost_y").alias("cost_y"), F.first("cap_y").alias("cap"))
-    more = counted.where(F.col("cost_x") + F.col("cost_y") <= F.col("cap") + F.lit(unit) * F.col("common")).select(F.col("doc_id_x").alias("a"), F.col("doc_id_y").alias("b"))
+    seekers = materialise(at.where(~settled & hope & (short <= F.col("r") + F.col("a"))).select("doc_id", "q"))
+    held = visits.join(seekers.select("q").distinct(), "q", "left_semi").join(seekers.select("doc_id", "q", F.lit(True).alias("seeks")), ["doc_id", "q"], "left")
+    sizes = held.groupBy("q").agg(F.greatest(F.count("*") / TILE_ROWS, F.sum(F.size("moved")) / TILE_KEYS).alias("tiles"), F.count("*").alias("rows"))
+    sizes = sizes.select("q", F.ceil("tiles").cast("int").alias("tiles"), "rows").where("tiles > 0")
+    held = join_facts(held, sizes, "q", "rows", entered).withColumn("own", F.pmod(F.xxhash64("doc_id"), F.col("tiles")).cast("int"))
+    others = F.explode(F.sequence(F.lit(0), F.col("tiles") - 1))
+    asked = held.select("q", others.alias("left"), F.col("own").alias("right"), F.lit(False).alias("asks"), "seeks", "doc_id", "cost", "cap", "moved")
+    asks = held.where("seeks and tiles > 1").select("q", F.col("own").alias("left"), others.alias("right"), F.lit(True).alias("asks"), "seeks", "doc_id", "cost", "cap", "moved").where("left != right")
+    more = asked.unionByName(asks).groupBy("q", "left", "right").applyInArrow(_tile_links(unit), "a long, b long")
     return components(links.unionByName(more)).select(F.col("doc_id").alias("id"), F.col("component_id").alias("label"))
 
 
